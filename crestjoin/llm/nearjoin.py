@@ -100,9 +100,28 @@ def confirmed(scratch: Scratch, docs: DataFrame, pairs: DataFrame, width: int, l
     return out
 
 
-def alike(x: str, y: str) -> F.Column:
-    """Sketches that agree often enough; equal positions are counted without Python."""
-    return F.size(F.filter(F.zip_with(x, y, lambda p, q: p == q), lambda same: same)) >= SKETCH_LEAST
+def walker(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """The nodes that a document passes in each tree, named by the minwise tokens on the way."""
+    for batch in batches:
+        n = batch.num_rows
+        sketch = batch.column("sketch").flatten().to_numpy(zero_copy_only=False).astype(np.uint32).astype(np.uint64).reshape(n, TREES, LEVELS)
+        path = np.broadcast_to(np.arange(1, TREES + 1, dtype=np.uint64) * tk.MULT, (n, TREES))
+        named = {}
+        for level in range(LEVELS):
+            path = tk.mix((path ^ sketch[:, :, level]) * tk.MULT + np.uint64(level + 1))
+            named[level + 1] = path
+        yield pa.RecordBatch.from_arrays(
+            [pa.array(np.repeat(batch.column("doc").to_numpy(zero_copy_only=False), TREES)), pa.array(np.repeat(batch.column("size").to_numpy(zero_copy_only=False), TREES))]
+            + [pa.array(named[d].ravel().view(np.int64)) for d in (LEVELS, COMPARE_LEVEL)],
+            names=["doc", "size", "deep", "node"],
+        )
+
+
+def promising(pairs: DataFrame, reps: DataFrame) -> DataFrame:
+    """The pairs (a, b) whose sketches agree in ``SKETCH_LEAST`` places or more."""
+    sketch = reps.select("doc", "sketch")
+    both = pairs.join(sketch.select(F.col("doc").alias("a"), F.col("sketch").alias("x")), "a").join(sketch.select(F.col("doc").alias("b"), F.col("sketch").alias("y")), "b")
+    return both.filter(F.size(F.filter(F.zip_with("x", "y", lambda p, q: p == q), lambda same: same)) >= SKETCH_LEAST).select("a", "b")
 
 
 def near_duplicates(docs: DataFrame, width: int = 5, percent: int = 80, lower: bool = True) -> DataFrame:
@@ -114,33 +133,32 @@ def near_duplicates(docs: DataFrame, width: int = 5, percent: int = 80, lower: b
     total = sketched.count()
     classes = scratch.put(filled.groupBy("digest").agg(F.min("doc_id").alias("rep"), F.min(F.struct("doc_id", "n_shingles", "sketch")).alias("least"), F.count("*").alias("n_class")))
     reps = classes.select(F.col("rep").alias("doc"), F.col("least.n_shingles").alias("size"), F.col("least.sketch").alias("sketch"))
-    node = lambda tree, depth: F.xxhash64(F.lit(tree), *[F.col("sketch")[tree * LEVELS + i] for i in range(depth)])
-    keys = F.explode(F.array(*[F.struct(node(t, LEVELS).alias("deep"), node(t, COMPARE_LEVEL).alias("node")) for t in range(TREES)])).alias("k")
-    paths = scratch.put(reps.select("doc", "size", "sketch", keys).select("doc", "size", "sketch", "k.deep", "k.node"))
+    paths = scratch.put(reps.mapInArrow(walker, "doc long, size long, deep long, node long"))
     walked = total * TREES
 
     # one pass over the deep nodes: each member with the node's least member
-    heads = paths.groupBy("deep").agg(F.count("*").alias("n"), F.min(F.struct("doc", "size", "sketch")).alias("head")).filter("n > 1")
-    stars = lookup(paths.select("deep", "doc", "size", "sketch"), heads, "deep", "n", walked).filter("doc <> head.doc")
-    fitting = lambda df, s1, s2: df.filter(F.least(s1, s2) * 100 >= F.greatest(s1, s2) * percent)
-    first = fitting(stars, F.col("size"), F.col("head.size")).filter(alike("sketch", "head.sketch"))
-    pairs = scratch.put(first.select(F.col("head.doc").alias("a"), F.col("doc").alias("b")).distinct())
+    heads = paths.groupBy("deep").agg(F.count("*").alias("n"), F.min(F.struct("doc", "size")).alias("head")).filter("n > 1")
+    stars = lookup(paths.select("deep", "doc", "size"), heads, "deep", "n", walked).filter("doc <> head.doc")
+    fits = f"least({{0}}, {{1}}) * 100 >= greatest({{0}}, {{1}}) * {percent}"
+    pairs = scratch.put(promising(stars.filter(fits.format("size", "head.size")).select(F.col("head.doc").alias("a"), F.col("doc").alias("b")).distinct(), reps))
     links = confirmed(scratch, docs, pairs, width, lower, percent)
     merged = components(scratch, links)
 
     # the comparing depth: what lies outside a node's largest component against all members
-    member = paths.join(merged.withColumnRenamed("node", "doc"), "doc", "left").select("node", "doc", "size", "sketch", F.coalesce("component", "doc").alias("part"))
-    member = scratch.put(member)
+    member = scratch.put(paths.select("node", "doc", "size").join(merged.withColumnRenamed("node", "doc"), "doc", "left").select("node", "doc", "size", F.coalesce("component", "doc").alias("part")))
+    scratch.drop(paths)
     parts = member.groupBy("node", "part").agg(F.count("*").alias("n"))
-    mixed = scratch.put(parts.groupBy("node").agg(F.count("*").alias("n_parts"), F.sum("n").alias("n"), F.max(F.struct("n", F.col("part"))).alias("top")).filter("n_parts > 1").select("node", "n", F.col("top.part").alias("main")))
+    mixed = scratch.put(parts.groupBy("node").agg(F.count("*").alias("n_parts"), F.sum("n").alias("n"), F.max(F.struct("n", "part")).alias("top")).filter("n_parts > 1").select("node", "n", F.col("top.part").alias("main")))
     open_ = scratch.put(lookup(member, mixed, "node", "n", walked))
-    outside = open_.filter("part <> main").select("node", F.col("doc").alias("a"), F.col("size").alias("size_a"), F.col("sketch").alias("sketch_a"), F.col("part").alias("part_a"))
-    inside = open_.select("node", F.col("doc").alias("b"), F.col("size").alias("size_b"), F.col("sketch").alias("sketch_b"), F.col("part").alias("part_b"), F.col("main"))
-    met = outside.join(inside, (outside["node"] == inside["node"]) & (F.col("part_a") != F.col("part_b")) & ((F.col("part_b") == F.col("main")) | (F.col("a") < F.col("b"))) & (F.least("size_a", "size_b") * 100 >= F.greatest("size_a", "size_b") * percent) & alike("sketch_a", "sketch_b"))
-    pairs2 = scratch.put(met.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct().join(pairs, ["a", "b"], "left_anti"))
+    scratch.drop(member, mixed)
+    outside = open_.filter("part <> main").select("node", F.col("doc").alias("a"), F.col("size").alias("size_a"), F.col("part").alias("part_a"))
+    inside = open_.select(F.col("node").alias("same"), F.col("doc").alias("b"), F.col("size").alias("size_b"), F.col("part").alias("part_b"), "main")
+    met = outside.join(inside, F.expr("node = same and part_a <> part_b and (part_b = main or a < b) and " + fits.format("size_a", "size_b")))
+    pairs2 = scratch.put(promising(met.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct().join(pairs, ["a", "b"], "left_anti"), reps))
+    scratch.drop(open_)
     links2 = confirmed(scratch, docs, pairs2, width, lower, percent)
     final = components(scratch, links.unionByName(links2))
-    scratch.drop(paths, member, open_, mixed, pairs2)
+    scratch.drop(pairs, pairs2)
 
     named = scratch.put(classes.join(final.withColumnRenamed("node", "rep"), "rep", "left").select("digest", "n_class", F.coalesce("component", "rep").alias("component_id")))
     empty = sketched.filter("n_shingles = 0").select("doc_id", "n_shingles", F.col("doc_id").alias("component_id"))
