@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import nearjoin, quality, repeats
+from . import decontam, mixing_lm, nearjoin, quality, repeats
 from .common import table
 
 
@@ -22,5 +22,13 @@ def op7_chosen_path(spark: SparkSession, sf_dir: str) -> DataFrame:
     return nearjoin.near_duplicates(table(spark, sf_dir, "documents"), width=2, percent=80)
 
 
-QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in (op2_quality_bands, op5_interval_tree, op7_chosen_path)}
+def op9_spaced_seeds(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return decontam.decontaminate(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
+
+
+def op10_context_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return mixing_lm.score(table(spark, sf_dir, "documents"))
+
+
+QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in (op2_quality_bands, op5_interval_tree, op7_chosen_path, op9_spaced_seeds, op10_context_mixing)}
 ORACLES: dict[str, str] = {}
