@@ -3,14 +3,13 @@
 Every document is a set of hashed word shingles.  In each of several independent trees a document walks down by its own
 minwise tokens: the child of a node is named by the path so far and the next minwise token, so two sets of similarity J
 share a node of depth d with probability J**d.  Documents with equal sets form one class and only its representative
-goes on.  Deep nodes hold near-copies only; there every member is compared with the node's least member, which is linear
-even for a group that holds a third of all rows.  Then nodes of the comparing depth that still hold several components
-are compared exhaustively, all members against those outside the node's largest component.  Each candidate is first held
-against the minwise sketches and then confirmed on the full sets.
+goes on.  The depth grows with the logarithm of the number of documents, which keeps nodes of unrelated documents small,
+and the number of trees with the depth, so that a link at J = 0.8 is missed with a probability of at most ``MISS``.
 
-With ``trees`` = 20, depth 3 and J = 0.8 a link is met with probability 1 - (1 - 0.8**3)**20 > 0.999999; pairs above 0.8
-are met more surely still.  The sketch test drops a true pair only if fewer than ``SKETCH_LEAST`` of 80 minwise tokens
-agree, which at J = 0.8 has a probability under 1e-8.
+A node of that depth holds little but near-copies.  First every member is compared with the node's least member, which is
+linear even for a group that holds a third of all rows.  Then the nodes that still hold several components are compared
+exhaustively: all members against those outside the node's largest component.  Each candidate is first held against the
+minwise sketches (a true pair fails that with a probability under 1e-8) and then confirmed on the full sets.
 
 Empty and null texts have an empty set and are linked with nothing.  A text with fewer words than a shingle is one
 token.  Repeated rows and ties: the smallest ``doc_id`` represents a class.  Extra columns are not read.
@@ -19,6 +18,7 @@ token.  Repeated rows and ties: the smallest ``doc_id`` represents a class.  Ext
 from __future__ import annotations
 
 import hashlib
+import math
 from collections.abc import Callable, Iterator
 
 import numpy as np
@@ -29,9 +29,20 @@ from pyspark.sql import functions as F
 from . import textkernel as tk
 from .common import Scratch, components, lookup
 
-TREES, LEVELS, COMPARE_LEVEL = 20, 4, 3
-SKETCH_LEAST = 40
-_SEEDS = tk.mix(np.arange(1, TREES * LEVELS + 1, dtype=np.uint64) * tk.MULT) | np.uint64(1)
+MISS = 1e-6
+SKETCH, SKETCH_LEAST = 80, 40
+
+
+def shape(documents: int, similarity: float) -> tuple[int, int]:
+    """(depth, trees) for so many documents."""
+    depth = max(4, math.ceil(math.log(max(2, documents), 30)))
+    return depth, math.ceil(math.log(MISS) / math.log(1 - similarity**depth))
+
+
+def seeds(n: int) -> np.ndarray:
+    return tk.mix(np.arange(1, n + 1, dtype=np.uint64) * tk.MULT) | np.uint64(1)
+
+
 SKETCH_SCHEMA = "doc_id long, n_shingles long, digest binary, sketch array<int>"
 
 
@@ -48,25 +59,27 @@ def document_sets(batch: pa.RecordBatch, width: int, lower: bool) -> Iterator[np
             yield tk.grams(hashes[a:b], b - a) if b > a else np.zeros(0, np.uint64)
 
 
-def minwise(tokens: np.ndarray, block: int = 4096) -> np.ndarray:
+def minwise(tokens: np.ndarray, seed: np.ndarray, block: int = 1024) -> np.ndarray:
     """The minwise token of each tree and level, folded to 32 bits."""
-    low = np.full(len(_SEEDS), np.iinfo(np.uint64).max, np.uint64)
+    low = np.full(len(seed), np.iinfo(np.uint64).max, np.uint64)
     for at in range(0, len(tokens), block):
-        part = tokens[at : at + block][None, :] * _SEEDS[:, None]
+        part = tokens[at : at + block][None, :] * seed[:, None]
         part ^= part >> np.uint64(29)
         part *= tk.MULT
         np.minimum(low, part.min(axis=1), out=low)
     return (tk.mix(low) >> np.uint64(32)).astype(np.uint32).view(np.int32)
 
 
-def sketcher(width: int, lower: bool) -> Callable:
+def sketcher(width: int, lower: bool, n_tokens: int) -> Callable:
+    seed = seeds(n_tokens)
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in tk.slices(batches):
             sizes, digests, sketches = [], [], []
             for tokens in document_sets(batch, width, lower):
                 sizes.append(len(tokens))
                 digests.append(hashlib.blake2b(tokens.tobytes(), digest_size=16).digest())
-                sketches.append(minwise(tokens) if len(tokens) else np.zeros(0, np.int32))
+                sketches.append(minwise(tokens, seed) if len(tokens) else np.zeros(0, np.int32))
             ends = np.cumsum([0, *map(len, sketches)]).astype(np.int32)
             flat = np.concatenate(sketches) if sketches else np.zeros(0, np.int32)
             yield pa.RecordBatch.from_arrays(
@@ -100,26 +113,25 @@ def confirmed(scratch: Scratch, docs: DataFrame, pairs: DataFrame, width: int, l
     return out
 
 
-def walker(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """The nodes that a document passes in each tree, named by the minwise tokens on the way."""
-    for batch in batches:
-        n = batch.num_rows
-        sketch = batch.column("sketch").flatten().to_numpy(zero_copy_only=False).astype(np.uint32).astype(np.uint64).reshape(n, TREES, LEVELS)
-        path = np.broadcast_to(np.arange(1, TREES + 1, dtype=np.uint64) * tk.MULT, (n, TREES))
-        named = {}
-        for level in range(LEVELS):
-            path = tk.mix((path ^ sketch[:, :, level]) * tk.MULT + np.uint64(level + 1))
-            named[level + 1] = path
-        yield pa.RecordBatch.from_arrays(
-            [pa.array(np.repeat(batch.column("doc").to_numpy(zero_copy_only=False), TREES)), pa.array(np.repeat(batch.column("size").to_numpy(zero_copy_only=False), TREES))]
-            + [pa.array(named[d].ravel().view(np.int64)) for d in (LEVELS, COMPARE_LEVEL)],
-            names=["doc", "size", "deep", "node"],
-        )
+def walker(depth: int, trees: int) -> Callable:
+    """The node that a document reaches in each tree, named by the minwise tokens on the way."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            n = batch.num_rows
+            sketch = batch.column("sketch").flatten().to_numpy(zero_copy_only=False).astype(np.uint32).astype(np.uint64).reshape(n, -1)[:, : depth * trees].reshape(n, trees, depth)
+            path = np.broadcast_to(np.arange(1, trees + 1, dtype=np.uint64) * tk.MULT, (n, trees))
+            for level in range(depth):
+                path = tk.mix((path ^ sketch[:, :, level]) * tk.MULT + np.uint64(level + 1))
+            wide = [pa.array(np.repeat(batch.column(c).to_numpy(zero_copy_only=False), trees)) for c in ("doc", "size")]
+            yield pa.RecordBatch.from_arrays([*wide, pa.array(path.ravel().view(np.int64))], names=["doc", "size", "node"])
+
+    return run
 
 
 def promising(pairs: DataFrame, reps: DataFrame) -> DataFrame:
     """The pairs (a, b) whose sketches agree in ``SKETCH_LEAST`` places or more."""
-    sketch = reps.select("doc", "sketch")
+    sketch = reps.select("doc", F.slice("sketch", 1, SKETCH).alias("sketch"))
     both = pairs.join(sketch.select(F.col("doc").alias("a"), F.col("sketch").alias("x")), "a").join(sketch.select(F.col("doc").alias("b"), F.col("sketch").alias("y")), "b")
     return both.filter(F.size(F.filter(F.zip_with("x", "y", lambda p, q: p == q), lambda same: same)) >= SKETCH_LEAST).select("a", "b")
 
@@ -128,23 +140,24 @@ def near_duplicates(docs: DataFrame, width: int = 5, percent: int = 80, lower: b
     """(doc_id, n_shingles, component_id, kept) of every document."""
     spark = docs.sparkSession
     scratch = Scratch(spark, "near")
-    sketched = scratch.put(docs.select("doc_id", "text").mapInArrow(sketcher(width, lower), SKETCH_SCHEMA))
+    total = docs.count()
+    depth, trees = shape(total, percent / 100)
+    sketched = scratch.put(docs.select("doc_id", "text").mapInArrow(sketcher(width, lower, max(SKETCH, depth * trees)), SKETCH_SCHEMA))
     filled = sketched.filter("n_shingles > 0")
-    total = sketched.count()
     classes = scratch.put(filled.groupBy("digest").agg(F.min("doc_id").alias("rep"), F.min(F.struct("doc_id", "n_shingles", "sketch")).alias("least"), F.count("*").alias("n_class")))
     reps = classes.select(F.col("rep").alias("doc"), F.col("least.n_shingles").alias("size"), F.col("least.sketch").alias("sketch"))
-    paths = scratch.put(reps.mapInArrow(walker, "doc long, size long, deep long, node long"))
-    walked = total * TREES
+    paths = scratch.put(reps.mapInArrow(walker(depth, trees), "doc long, size long, node long"))
+    walked = total * trees
 
-    # one pass over the deep nodes: each member with the node's least member
-    heads = paths.groupBy("deep").agg(F.count("*").alias("n"), F.min(F.struct("doc", "size")).alias("head")).filter("n > 1")
-    stars = lookup(paths.select("deep", "doc", "size"), heads, "deep", "n", walked).filter("doc <> head.doc")
+    # one pass over the nodes: each member with the node's least member
+    heads = paths.groupBy("node").agg(F.count("*").alias("n"), F.min(F.struct("doc", "size")).alias("head")).filter("n > 1")
+    stars = lookup(paths, heads, "node", "n", walked).filter("doc <> head.doc")
     fits = f"least({{0}}, {{1}}) * 100 >= greatest({{0}}, {{1}}) * {percent}"
     pairs = scratch.put(promising(stars.filter(fits.format("size", "head.size")).select(F.col("head.doc").alias("a"), F.col("doc").alias("b")).distinct(), reps))
     links = confirmed(scratch, docs, pairs, width, lower, percent)
     merged = components(scratch, links)
 
-    # the comparing depth: what lies outside a node's largest component against all members
+    # what lies outside a node's largest component against all members
     member = scratch.put(paths.select("node", "doc", "size").join(merged.withColumnRenamed("node", "doc"), "doc", "left").select("node", "doc", "size", F.coalesce("component", "doc").alias("part")))
     scratch.drop(paths)
     parts = member.groupBy("node", "part").agg(F.count("*").alias("n"))

@@ -18,7 +18,10 @@ SPACE[[0x20, *range(0x09, 0x0E)]] = True
 
 MULT = np.uint64(0x9E3779B97F4A7C15)
 INVERSE = np.uint64(pow(0x9E3779B97F4A7C15, -1, 1 << 64))
-SLICE_BYTES = 2 << 20
+SLICE_BYTES = 512 << 10
+
+#: Arrow's own pool keeps freed blocks; the system's gives large ones back, which matters in a worker beside a JVM.
+pa.set_memory_pool(pa.system_memory_pool())
 
 
 def mix(x: np.ndarray) -> np.ndarray:
