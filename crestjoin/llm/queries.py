@@ -5,8 +5,9 @@ from __future__ import annotations
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
-from . import decontam, mixing_lm, nearjoin, quality, repeats
+from . import decontam, linejoin, mixing_lm, nearjoin, quality, repeats
 from .common import table
 
 
@@ -14,6 +15,11 @@ def op2_quality_bands(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality.quality(table(spark, sf_dir, "documents"))
 
 
+def op3_prefix_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    lines = linejoin.remove_lines(table(spark, sf_dir, "documents").select("doc_id", "text", F.size(F.split("text", "\n")).cast("long").alias("n_lines")))
+    return lines.select("doc_id", "n_lines", F.size("removed_lines").cast("long").alias("n_removed"), "text")
+
+
 def op5_interval_tree(spark: SparkSession, sf_dir: str) -> DataFrame:
     return repeats.remove_repeats(table(spark, sf_dir, "documents"), length=200).drop("spans", "kept")
 
@@ -30,5 +36,5 @@ def op10_context_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixing_lm.score(table(spark, sf_dir, "documents"))
 
 
-QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in (op2_quality_bands, op5_interval_tree, op7_chosen_path, op9_spaced_seeds, op10_context_mixing)}
-ORACLES: dict[str, str] = {}
+QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in (op2_quality_bands, op3_prefix_join, op5_interval_tree, op7_chosen_path, op9_spaced_seeds, op10_context_mixing)}
+ORACLES: dict[str, str] = {"op3_prefix_join": linejoin.ORACLE_SQL}
