@@ -97,3 +97,14 @@ def measure(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 def quality(docs: DataFrame) -> DataFrame:
     """One row per row of ``docs``: the base statistics, the ratios and the verdict."""
     return docs.select("doc_id", "text").mapInArrow(measure, SCHEMA)
+
+
+def passing(docs: DataFrame) -> DataFrame:
+    """The rows of ``docs`` whose verdict is to keep them, all columns unchanged, in one pass without a join."""
+
+    def sift(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in tk.slices(batches):
+            kept = pa.concat_arrays([b.column("kept") for b in measure(iter([batch]))])
+            yield batch.filter(kept)
+
+    return docs.mapInArrow(sift, docs.schema)
