@@ -7,9 +7,11 @@ goes on.  The depth grows with the logarithm of the number of documents, which k
 and the number of trees with the depth, so that a link at J = 0.8 is missed with a probability of at most ``MISS``.
 
 A node of that depth holds little but near-copies.  First every member is compared with the node's least member, which is
-linear even for a group that holds a third of all rows.  Then the nodes that still hold several components are compared
-exhaustively: all members against those outside the node's largest component.  Each candidate is first held against the
-minwise sketches (a true pair fails that with a probability under 1e-8) and then confirmed on the full sets.
+linear even for a group that holds a third of all rows; such a candidate is held against the minwise sketches (a true
+pair fails that with a probability under 1e-8).  Then the nodes that still hold several components are compared
+exhaustively, all members against those outside the node's largest component, in pairs of blocks of bounded size: a
+block pair keeps its comparisons to itself and reports one link per pair of components, found on sets of 32-bit tokens,
+which can only overrate an overlap.  Every link is confirmed on the full sets.
 
 Empty and null texts have an empty set and are linked with nothing.  A text with fewer words than a shingle is one
 token.  Repeated rows and ties: the smallest ``doc_id`` represents a class.  Extra columns are not read.
@@ -31,6 +33,7 @@ from .common import Scratch, components, lookup
 
 MISS = 1e-6
 SKETCH, SKETCH_LEAST = 80, 40
+BLOCK = 256
 
 
 def shape(documents: int, similarity: float) -> tuple[int, int]:
@@ -90,17 +93,70 @@ def sketcher(width: int, lower: bool, n_tokens: int) -> Callable:
     return run
 
 
-def setter(width: int, lower: bool) -> Callable:
+def setter(width: int, lower: bool, short: bool = False) -> Callable:
+    """Token sets; ``short`` folds the tokens to 32 bits."""
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in tk.slices(batches):
             sets = list(document_sets(batch, width, lower))
             ends = np.cumsum([0, *map(len, sets)]).astype(np.int32)
-            flat = np.concatenate(sets).view(np.int64) if sets else np.zeros(0, np.int64)
+            flat = np.concatenate(sets) if sets else np.zeros(0, np.uint64)
+            flat = (flat >> np.uint64(32)).astype(np.uint32).view(np.int32) if short else flat.view(np.int64)
             yield pa.RecordBatch.from_arrays([batch.column("doc_id").cast(pa.int64()), pa.ListArray.from_arrays(pa.array(ends), pa.array(flat))], names=["doc_id", "tokens"])
 
     return run
 
 
+def comparer(percent: int) -> Callable:
+    """Links between components within each cell: the outer rows against all rows, until their components are joined."""
+
+    def solve(rows: list[tuple], out: list[tuple[int, int]]) -> None:
+        outer = [r for r in rows if r[0]]
+        every = [r for r in rows if not r[0]]
+        if not outer or not every:
+            return
+        flat = np.concatenate([r[4] for r in every])
+        ends = np.cumsum([len(r[4]) for r in every])
+        docs, sizes, part = (np.array([r[i] for r in every], np.int64) for i in (1, 2, 3))
+        joined: set[tuple[int, int]] = set()
+        for _, doc, size, own, tokens in outer:
+            fits = (part != own) & (np.minimum(sizes, size) * 100 >= np.maximum(sizes, size) * percent)
+            if not fits.any():
+                continue
+            sorted_tokens = np.sort(tokens)
+            at = np.minimum(np.searchsorted(sorted_tokens, flat), len(sorted_tokens) - 1)
+            shared = np.diff(np.concatenate([[0], np.cumsum(sorted_tokens[at] == flat)[ends - 1]]))
+            shared = np.minimum(shared, np.minimum(sizes, size))
+            for i in np.flatnonzero(fits & (shared * 100 >= (sizes + size - shared) * percent)).tolist():
+                pair = (own, int(part[i])) if own < part[i] else (int(part[i]), own)
+                # a cell that overrates an overlap must not hide a true link: short sets of equal size are all reported
+                if pair not in joined or shared[i] * 100 < (sizes[i] + size - shared[i] + 2) * percent:
+                    if shared[i] * 100 >= (sizes[i] + size - shared[i] + 2) * percent:
+                        joined.add(pair)
+                    out.append((min(doc, int(docs[i])), max(doc, int(docs[i]))))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held: list[tuple] = []
+        cell = None
+        for batch in batches:
+            out: list[tuple[int, int]] = []
+            tokens = batch.column("tokens")
+            values, offsets = tokens.flatten().to_numpy(zero_copy_only=False), np.concatenate([[0], np.cumsum(tokens.value_lengths().to_numpy(zero_copy_only=False))])
+            for i, (c, *row) in enumerate(zip(*(batch.column(n).to_pylist() for n in ("cell", "outer", "doc", "size", "part")))):
+                if c != cell:
+                    solve(held, out)
+                    held, cell = [], c
+                held.append((*row, values[offsets[i] : offsets[i + 1]]))
+            if out:
+                yield pa.RecordBatch.from_arrays([pa.array([x[j] for x in out], pa.int64()) for j in (0, 1)], names=["a", "b"])
+        out = []
+        solve(held, out)
+        if out:
+            yield pa.RecordBatch.from_arrays([pa.array([x[j] for x in out], pa.int64()) for j in (0, 1)], names=["a", "b"])
+
+    return run
+
+
 def confirmed(scratch: Scratch, docs: DataFrame, pairs: DataFrame, width: int, lower: bool, percent: int) -> DataFrame:
     """The pairs (a, b) whose full sets satisfy 100 * |a and b| >= percent * |a or b|, as a scratch table."""
     ids = pairs.select(F.col("a").alias("doc_id")).unionByName(pairs.select(F.col("b").alias("doc_id"))).distinct()
@@ -157,18 +213,24 @@ def near_duplicates(docs: DataFrame, width: int = 5, percent: int = 80, lower: b
     links = confirmed(scratch, docs, pairs, width, lower, percent)
     merged = components(scratch, links)
 
-    # what lies outside a node's largest component against all members
-    member = scratch.put(paths.select("node", "doc", "size").join(merged.withColumnRenamed("node", "doc"), "doc", "left").select("node", "doc", "size", F.coalesce("component", "doc").alias("part")))
+    # what lies outside a node's largest component against all members, block by block
+    member = scratch.put(paths.join(merged.withColumnRenamed("node", "doc"), "doc", "left").select("node", "doc", "size", F.coalesce("component", "doc").alias("part")))
     scratch.drop(paths)
     parts = member.groupBy("node", "part").agg(F.count("*").alias("n"))
-    mixed = scratch.put(parts.groupBy("node").agg(F.count("*").alias("n_parts"), F.sum("n").alias("n"), F.max(F.struct("n", "part")).alias("top")).filter("n_parts > 1").select("node", "n", F.col("top.part").alias("main")))
+    mixed = parts.groupBy("node").agg(F.count("*").alias("n_parts"), F.sum("n").alias("n"), F.max(F.struct("n", "part")).alias("top")).filter("n_parts > 1")
+    mixed = scratch.put(mixed.select("node", "n", F.col("top.part").alias("main"), (F.col("n") - F.col("top.n")).alias("n_out")))
     open_ = scratch.put(lookup(member, mixed, "node", "n", walked))
     scratch.drop(member, mixed)
-    outside = open_.filter("part <> main").select("node", F.col("doc").alias("a"), F.col("size").alias("size_a"), F.col("part").alias("part_a"))
-    inside = open_.select(F.col("node").alias("same"), F.col("doc").alias("b"), F.col("size").alias("size_b"), F.col("part").alias("part_b"), "main")
-    met = outside.join(inside, F.expr("node = same and part_a <> part_b and (part_b = main or a < b) and " + fits.format("size_a", "size_b")))
-    pairs2 = scratch.put(promising(met.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct().join(pairs, ["a", "b"], "left_anti"), reps))
-    scratch.drop(open_)
+    wanted = docs.select("doc_id", "text").join(open_.select(F.col("doc").alias("doc_id")).distinct(), "doc_id", "left_semi").groupBy("doc_id").agg(F.first("text").alias("text"))
+    tokens = scratch.put(wanted.mapInArrow(setter(width, lower, True), "doc_id long, tokens array<int>").withColumnRenamed("doc_id", "doc"))
+    rows = open_.withColumn("ys", F.ceil(F.col("n") / BLOCK).cast("int")).withColumn("xs", F.ceil(F.col("n_out") / BLOCK).cast("int"))
+    y_of, x_of = F.pmod(F.xxhash64("doc"), F.col("ys")).cast("int"), F.pmod(F.xxhash64("doc"), F.col("xs")).cast("int")
+    inside = rows.select("node", F.explode(F.sequence(F.lit(0), F.col("xs") - 1)).alias("x"), y_of.alias("y"), F.lit(False).alias("outer"), "doc", "size", "part")
+    outside = rows.filter("part <> main").select("node", x_of.alias("x"), F.explode(F.sequence(F.lit(0), F.col("ys") - 1)).alias("y"), F.lit(True).alias("outer"), "doc", "size", "part")
+    laid = inside.unionByName(outside).join(tokens, "doc").withColumn("cell", F.xxhash64("node", "x", "y"))
+    met = laid.repartition("cell").sortWithinPartitions("cell").select("cell", "outer", "doc", "size", "part", "tokens").mapInArrow(comparer(percent), "a long, b long")
+    pairs2 = scratch.put(met.distinct().join(pairs, ["a", "b"], "left_anti"))
+    scratch.drop(open_, tokens)
     links2 = confirmed(scratch, docs, pairs2, width, lower, percent)
     final = components(scratch, links.unionByName(links2))
     scratch.drop(pairs, pairs2)
