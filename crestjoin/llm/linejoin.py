@@ -23,6 +23,7 @@ from .common import Scratch, lookup
 
 BUCKETS = 1 << 16
 FREQUENT = 64
+SIEVE = 1 << 20
 SPACES = "[\\x20\\x09-\\x0D]+"
 
 
@@ -66,11 +67,18 @@ def ordered(pairs: DataFrame) -> DataFrame:
 
 
 def verified(sets: DataFrame, pairs: DataFrame, scratch: Scratch) -> DataFrame:
-    """Later lines (doc_id, line) of the pairs whose whole sets reach the similarity."""
-    keyed = sets.select(F.struct("doc_id", "line").alias("id"), "keys")
-    both = pairs.distinct().join(keyed.select(F.col("id").alias("later"), F.col("keys").alias("k1")), "later").join(keyed.select(F.col("id").alias("earlier"), F.col("keys").alias("k2")), "earlier")
+    """Later lines (doc_id, line) of the pairs whose whole sets reach the similarity.
+
+    A broadcast of at most SIEVE hash values of the lines in question keeps the other lines' keys out of the shuffle."""
+    pairs = scratch.put(pairs.distinct())
+    sieve = lambda c: F.pmod(F.xxhash64(c), F.lit(SIEVE)).cast("int").alias("sieve")
+    asked = pairs.select(sieve(F.col("later"))).union(pairs.select(sieve(F.col("earlier")))).distinct()
+    keyed = sets.select(F.struct("doc_id", "line").alias("id"), "keys").withColumn("sieve", sieve(F.col("id"))).join(F.broadcast(asked), "sieve", "left_semi").drop("sieve")
+    both = pairs.join(keyed.select(F.col("id").alias("later"), F.col("keys").alias("k1")), "later").join(keyed.select(F.col("id").alias("earlier"), F.col("keys").alias("k2")), "earlier")
     sized = both.select("later", F.size(F.array_intersect("k1", "k2")).alias("same"), (F.size("k1") + F.size("k2")).alias("total"))
-    return scratch.put(sized.filter("5 * same >= 4 * (total - same)").select("later.doc_id", "later.line").distinct())
+    out = scratch.put(sized.filter("5 * same >= 4 * (total - same)").select("later.doc_id", "later.line").distinct())
+    scratch.drop(pairs)
+    return out
 
 
 def matching_lines(docs: DataFrame) -> tuple[Scratch, DataFrame]:
@@ -89,15 +97,12 @@ def matching_lines(docs: DataFrame) -> tuple[Scratch, DataFrame]:
     looking = prefix(sets, "n - cast(ceil(4 * n / 5) as int) + 1").alias("x")
     found_by = prefix(sets, "n - cast(ceil(8 * n / 9) as int) + 1").alias("y")
     rare = looking.filter("not frequent").alias("x").join(found_by.filter("not frequent").alias("y"), F.expr(f"x.word = y.word and {FITS} and {OTHER} and (x.n > y.n or x.doc_id > y.doc_id or (x.doc_id = y.doc_id and x.line > y.line))"))
-    near = verified(sets, ordered(rare), scratch)
-
     often = scratch.put(prefix(sets, "n - cast(ceil(4 * n / 5) as int) + 1").filter("frequent").select("doc_id", "line", "n", "map", "at", "word", (F.col("at") < F.expr("n - cast(ceil(8 * n / 9) as int) + 1")).alias("short")))
     group = F.xxhash64("word", "n").alias("group")
     heads = often.groupBy(group).agg(F.count("*").alias("rows"), F.min(F.struct("doc_id", "line", "n", "map", "at")).alias("y")).filter("rows > 1")
     led = lookup(often.withColumn("group", group), heads, "group", "rows", max(1, total)).select(F.struct("doc_id", "line", "n", "map", "at").alias("x"), "y")
-    near2 = verified(sets, ordered(led.filter(f"{OTHER} and {FITS}")), scratch)
-    settled = near.unionByName(near2).distinct()
-    open_ = often.join(settled, ["doc_id", "line"], "left_anti")
+    near = verified(sets, ordered(rare).unionByName(ordered(led.filter(f"{OTHER} and {FITS}"))), scratch)
+    open_ = often.join(near, ["doc_id", "line"], "left_anti")
     # an unsettled line is the later of a pair: as the longer set it looks, as the shorter it is found
     x, y = open_.alias("x"), often.filter("short").alias("y")
     earlier = "(y.doc_id < x.doc_id or (y.doc_id = x.doc_id and y.line < x.line))"
@@ -105,9 +110,9 @@ def matching_lines(docs: DataFrame) -> tuple[Scratch, DataFrame]:
     x, y = often.alias("x"), open_.filter("short").alias("y")
     earlier = "(x.doc_id < y.doc_id or (x.doc_id = y.doc_id and x.line < y.line))"
     as_shorter = ordered(x.join(y, F.expr(f"x.word = y.word and {FITS} and {earlier} and x.n > y.n")))
-    near3 = verified(sets, as_longer.unionByName(as_shorter), scratch)
-    out = scratch.put(copies.unionByName(near).unionByName(near2).unionByName(near3).distinct())
-    scratch.drop(sets, often, copies, near, near2, near3)
+    near2 = verified(sets, as_longer.unionByName(as_shorter), scratch)
+    out = scratch.put(copies.unionByName(near).unionByName(near2).distinct())
+    scratch.drop(sets, often, copies, near, near2)
     return scratch, out
 
 
