@@ -12,7 +12,12 @@ from pyspark.sql import functions as F
 HOT_PARTS = 2000
 
 
+#: Rows of an Arrow batch: texts are long, and a batch is held by the JVM and by its Python worker at once.
+BATCH_ROWS = 1000
+
+
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
+    spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", BATCH_ROWS)
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 

@@ -7,12 +7,27 @@ outside ``\\x20`` and ``\\x09-\\x0D``; they never cross documents.  A null text
 
 from __future__ import annotations
 
+import ctypes
 from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
 
+
+
+def _give_back() -> None:
+    """Returns freed heap pages to the system, where the C library can."""
+    if _LIBC is not None:
+        _LIBC.malloc_trim(0)
+
+
+try:
+    _LIBC = ctypes.CDLL("libc.so.6")
+    _LIBC.malloc_trim  # noqa: B018
+except (OSError, AttributeError):  # not glibc
+    _LIBC = None
+
 SPACE = np.zeros(256, bool)
 SPACE[[0x20, *range(0x09, 0x0E)]] = True
 
@@ -70,7 +85,9 @@ def layout(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
 
 def slices(batches: Iterator[pa.RecordBatch], column: str = "text", most: int = SLICE_BYTES) -> Iterator[pa.RecordBatch]:
     """The rows again, in batches of about ``most`` bytes of text (a longer text comes alone), so memory stays bounded."""
-    for batch in batches:
+    for number, batch in enumerate(batches):
+        if number % 8 == 7:
+            _give_back()
         if not batch.num_rows:
             continue
         sizes = pc.fill_null(pc.binary_length(batch.column(batch.schema.get_field_index(column))), 0).to_numpy(zero_copy_only=False)
