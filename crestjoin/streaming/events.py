@@ -40,7 +40,11 @@ def stream_pairs(spark: SparkSession, sf_dir: str, k: int = 5) -> DataFrame:
     """View and later purchase within an hour as a stream-stream join; the k best pairs of each day of purchase."""
     v = source(spark, sf_dir).filter("event_type = 'view'").select(F.col("event_id").alias("view_id"), F.col("ts").alias("v_ts"), F.col("score").alias("v_score")).withWatermark("v_ts", "2 hours")
     p = source(spark, sf_dir).filter("event_type = 'purchase'").select(F.col("event_id").alias("purchase_id"), F.col("ts").alias("p_ts"), F.col("score").alias("p_score")).withWatermark("p_ts", "2 hours")
-    pairs = v.join(p, F.expr("p_ts > v_ts AND p_ts <= v_ts + INTERVAL 1 HOUR"))
+    # a stream-stream join needs an equality: hours, each view looking into its own and the next
+    hour = lambda c: F.floor(F.unix_micros(c) / 3_600_000_000)
+    v = v.withColumn("hour", F.explode(F.array(hour("v_ts"), hour("v_ts") + 1)))
+    pairs = v.join(p.withColumn("hour", hour("p_ts")), "hour").filter("p_ts > v_ts AND p_ts <= v_ts + INTERVAL 1 HOUR")
+    pairs = pairs.filter("v_ts >= p_ts - INTERVAL 1 HOUR")
     met = drained(pairs.select("view_id", "purchase_id", F.to_date("p_ts").alias("day"), F.expr("700 * v_score + 300 * p_score").alias("score")), "append")
     place = F.row_number().over(Window.partitionBy("day").orderBy(F.col("score").desc(), "view_id", "purchase_id"))
     return met.withColumn("n", place).filter(F.col("n") <= k).select(F.date_format("day", "yyyy-MM-dd").alias("day"), "view_id", "purchase_id", "score")
