@@ -156,9 +156,10 @@ def negate(part: Condition) -> Condition:
 def udp(fn: Callable[..., bool], places: Sequence[str]) -> Condition:
     """An arbitrary Python predicate: an Arrow-batched pandas UDF in Spark, a plain call in the kernel."""
     import pandas as pd
+    from pyspark.sql.functions import PandasUDFType
 
-    @F.pandas_udf("boolean")
-    def batched(*columns: pd.Series) -> pd.Series:
-        return pd.Series([bool(fn(*row)) for row in zip(*columns)])
+    def batched(*columns):
+        return pd.Series([bool(fn(*row)) for row in zip(*columns)], dtype=bool)
 
-    return of(places, lambda *c: batched(*c), fn)
+    in_spark = F.pandas_udf(batched, "boolean", PandasUDFType.SCALAR)
+    return of(places, lambda *c: in_spark(*c), fn)

@@ -321,11 +321,9 @@ def pandas_udf_layers(spark, sf):
 
 @entry(f"SELECT l_returnflag, price FROM (SELECT l_returnflag, {PRICE} AS price, row_number() OVER (PARTITION BY l_returnflag ORDER BY {PRICE} DESC) AS n FROM lineitem) t WHERE n <= 5")
 def udaf_topk(spark, sf):
-    import pandas as pd
+    from pyspark.sql.functions import PandasUDFType
 
-    @F.pandas_udf("array<bigint>")
-    def five_best(v: pd.Series) -> list:
-        return v.nlargest(5).tolist()
+    five_best = F.pandas_udf(lambda v: v.nlargest(5).tolist(), "array<bigint>", PandasUDFType.GROUPED_AGG)
 
     # partial top lists first, so that no group meets in one place whole
     part = lines(spark, sf).select("l_returnflag", F.expr(PRICE).alias("price"), F.expr("l_orderkey % 16").alias("salt"))

@@ -175,6 +175,7 @@ class KeyIndex:
         self.source, self.column = source, named(source.name, column)
         self.frame = source.frame if table is None else table
         self.stats: tuple[int, int] | None = None
+        self.cache: dict[Any, list[dict]] = {}
 
     @classmethod
     def build(cls, source: RankedInput, column: str, path: str, buckets: int = 32) -> KeyIndex:
@@ -202,7 +203,20 @@ class KeyIndex:
         inside = bisect_right(self.edges, high) - bisect_left(self.edges, low)
         return n * max(1, inside) / 101
 
+    def prefetch(self, wishes: set[Any]) -> None:
+        """One job for a batch of equalities that are likely to be asked for; rows count only when a state uses them."""
+        missing = [w for w in wishes if w not in self.cache]
+        for w in missing:
+            self.cache[w] = []
+        for r in self._rows(missing) if missing else ():
+            self.cache[r[self.column]].append(r)
+
     def fetch(self, wishes: list[Any]) -> list[dict]:
+        if len(wishes) == 1 and not isinstance(wishes[0], tuple) and wishes[0] in self.cache:
+            return self.cache[wishes[0]]
+        return self._rows(wishes)
+
+    def _rows(self, wishes: list[Any]) -> list[dict]:
         met = F.lit(False)
         values = [w for w in wishes if not isinstance(w, tuple)]
         if values:
