@@ -34,6 +34,7 @@ from .common import Scratch, components, lookup
 MISS = 1e-6
 SKETCH, SKETCH_LEAST = 80, 40
 BLOCK = 256
+SIEVE = 1 << 20
 
 
 def shape(documents: int, similarity: float) -> tuple[int, int]:
@@ -157,11 +158,17 @@ def comparer(percent: int) -> Callable:
     return run
 
 
+def sifted(docs: DataFrame, ids: DataFrame) -> DataFrame:
+    """The texts of the given documents and of a few more, without a shuffle: at most SIEVE hash values are broadcast.
+    (With far more documents than that all texts pass; the joins that follow are exact in any case.)"""
+    slot = F.pmod(F.xxhash64("doc_id"), F.lit(SIEVE)).cast("int").alias("slot")
+    return docs.select("doc_id", "text").withColumn("slot", slot).join(F.broadcast(ids.select(slot).distinct()), "slot", "left_semi").drop("slot")
+
+
 def confirmed(scratch: Scratch, docs: DataFrame, pairs: DataFrame, width: int, lower: bool, percent: int) -> DataFrame:
     """The pairs (a, b) whose full sets satisfy 100 * |a and b| >= percent * |a or b|, as a scratch table."""
-    ids = pairs.select(F.col("a").alias("doc_id")).unionByName(pairs.select(F.col("b").alias("doc_id"))).distinct()
-    texts = docs.select("doc_id", "text").join(ids, "doc_id", "left_semi").groupBy("doc_id").agg(F.first("text").alias("text"))
-    sets = scratch.put(texts.mapInArrow(setter(width, lower), "doc_id long, tokens array<long>"))
+    ids = pairs.select(F.col("a").alias("doc_id")).unionByName(pairs.select(F.col("b").alias("doc_id")))
+    sets = scratch.put(sifted(docs, ids).mapInArrow(setter(width, lower), "doc_id long, tokens array<long>"))
     both = pairs.select("a", "b").join(sets.select(F.col("doc_id").alias("a"), F.col("tokens").alias("x")), "a").join(sets.select(F.col("doc_id").alias("b"), F.col("tokens").alias("y")), "b")
     shared = both.select("a", "b", F.size(F.array_intersect("x", "y")).cast("long").alias("n"), (F.size("x") + F.size("y")).cast("long").alias("total"))
     out = scratch.put(shared.filter(F.col("n") * 100 >= (F.col("total") - F.col("n")) * percent).select("a", "b"))
@@ -221,7 +228,7 @@ def near_duplicates(docs: DataFrame, width: int = 5, percent: int = 80, lower: b
     mixed = scratch.put(mixed.select("node", "n", F.col("top.part").alias("main"), (F.col("n") - F.col("top.n")).alias("n_out")))
     open_ = scratch.put(lookup(member, mixed, "node", "n", walked))
     scratch.drop(member, mixed)
-    wanted = docs.select("doc_id", "text").join(open_.select(F.col("doc").alias("doc_id")).distinct(), "doc_id", "left_semi").groupBy("doc_id").agg(F.first("text").alias("text"))
+    wanted = sifted(docs, open_.select(F.col("doc").alias("doc_id")))
     tokens = scratch.put(wanted.mapInArrow(setter(width, lower, True), "doc_id long, tokens array<int>").withColumnRenamed("doc_id", "doc"))
     rows = open_.withColumn("ys", F.ceil(F.col("n") / BLOCK).cast("int")).withColumn("xs", F.ceil(F.col("n_out") / BLOCK).cast("int"))
     y_of, x_of = F.pmod(F.xxhash64("doc"), F.col("ys")).cast("int"), F.pmod(F.xxhash64("doc"), F.col("xs")).cast("int")
