@@ -6,9 +6,10 @@ of each: the longer set looks with n - ceil(0.8 n) + 1 words, the shorter is fou
 must also pass the length filter, the positional filter and a bound on the symmetric difference from 64-bit word maps;
 what is left is verified on the whole sets.  A line is removed if an earlier line (by doc_id, then line number) matches.
 
-Equal sets are found by grouping, so copies never meet in the join.  Words that occur more than ``FREQUENT`` times are
-joined in two steps: each line first with the least line of the same word and size, which settles groups of near-copies
-in linear time, then only the unsettled lines with all earlier ones.
+Equal lines are found by grouping their digests, so copies never meet in the join.  Only the prefixes of the sets travel:
+verification reads the words of the candidates' lines again.  Groups of near-copies are settled in linear time first: each
+line meets the least line of the same size that shares one of its ``LEADING`` rarest words.  Then the unsettled lines are
+joined with all earlier ones.
 
 Lines without a word are kept as they are, null and empty texts too.  Rows with the same doc_id and text are one and the
 same document.  Extra columns pass through ``remove_lines`` untouched.
@@ -22,42 +23,52 @@ from pyspark.sql import functions as F
 from .common import Scratch, lookup
 
 BUCKETS = 1 << 16
-FREQUENT = 64
+LEADING = 3
 SIEVE = 1 << 20
 SPACES = "[\\x20\\x09-\\x0D]+"
+LOOKING, FOUND_BY = "n - cast(ceil(4 * n / 5) as int) + 1", "n - cast(ceil(8 * n / 9) as int) + 1"
 
 
-def words(text: Column) -> Column:
-    return F.array_remove(F.split(F.lower(text), SPACES), "")
+def hashes(text: Column) -> Column:
+    """The distinct words as 64-bit hashes."""
+    return F.array_distinct(F.transform(F.array_remove(F.split(F.lower(text), SPACES), ""), lambda t: F.xxhash64(t)))
 
 
 def rarity(docs: DataFrame) -> list[int]:
     """Rarity class of each hash bucket of words: 8 steps to a doubling of its count; a table of fixed size."""
-    bucket = F.pmod(F.xxhash64("word"), F.lit(BUCKETS)).cast("int").alias("bucket")
-    counted = docs.select(F.explode(F.split(F.lower("text"), SPACES)).alias("word")).select(bucket).groupBy("bucket").agg(F.count("*").alias("n"))
+    buckets = F.transform(F.split(F.lower("text"), SPACES), lambda t: F.xxhash64(t).bitwiseAND(BUCKETS - 1).cast("int"))
+    counted = docs.select(F.explode(buckets).alias("bucket")).groupBy("bucket").agg(F.count("*").alias("n"))
     table = [0] * BUCKETS
     for r in counted.select("bucket", F.least(F.lit(255), F.floor(F.log2(F.col("n")) * 8)).cast("int").alias("level")).collect():
         table[r["bucket"]] = r["level"]
     return table
 
 
-def line_sets(docs: DataFrame, levels: list[int]) -> DataFrame:
-    """(doc_id, line, n, keys): each line's distinct words as 64-bit keys, rare ones first."""
-    lines = docs.select("doc_id", F.posexplode(F.split("text", "\n")).alias("line", "text"))
-    table = f"cast(split('{','.join(map(str, levels))}', ',') as array<int>)"
-    key = f"transform(transform(tokens, t -> xxhash64(t)), h -> shiftleft(cast(get({table}, cast(pmod(h, {BUCKETS}) as int)) as bigint), 55) | shiftrightunsigned(h, 9))"
-    return lines.select("doc_id", "line", F.array_distinct(words(F.col("text"))).alias("tokens")).filter("size(tokens) > 0").select("doc_id", "line", F.expr(f"sort_array({key})").alias("keys")).withColumn("n", F.size("keys"))
+def lines_of(docs: DataFrame) -> DataFrame:
+    """(doc_id, line, body, d1, d2) of the lines that hold a word; the digests together have 128 bits."""
+    lines = docs.select("doc_id", F.posexplode(F.split("text", "\n")).alias("line", "body")).filter(F.col("body").rlike("[^\\x20\\x09-\\x0D]"))
+    return lines.select("doc_id", "line", "body", F.xxhash64("body").alias("d1"), F.xxhash64(F.lit("second"), "body").alias("d2"))
 
 
-def prefix(sets: DataFrame, length: str) -> DataFrame:
-    cut = sets.select("doc_id", "line", "n", "map", F.posexplode(F.expr(f"slice(keys, 1, {length})")).alias("at", "word"))
-    return cut.withColumn("frequent", F.shiftright("word", 55) >= FREQUENT.bit_length() * 8 - 8)
+def with_prefix(lines: DataFrame, levels: list[int]) -> DataFrame:
+    """Adds n, the 64-bit word map, and the first keys of each line's set, rare words first."""
+    table = f"cast(split('{','.join(str(x << 55) for x in levels)}', ',') as array<bigint>)"
+    keyed = lines.withColumn("words", hashes(F.col("body"))).withColumn("n", F.size("words"))
+    word_map = "aggregate(words, 0L, (m, h) -> m | shiftleft(1L, cast(shiftrightunsigned(h, 16) & 63 as int)))"
+    keys = f"sort_array(transform(words, h -> get({table}, cast(h & {BUCKETS - 1} as int)) | shiftrightunsigned(h, 9)))"
+    return keyed.withColumn("map", F.expr(word_map)).withColumn("keys", F.expr(f"slice({keys}, 1, {LOOKING})")).drop("words", "body")
+
+
+def prefix(sets: DataFrame, length: str, *more: str) -> DataFrame:
+    return sets.select("doc_id", "line", "n", "map", *more, F.posexplode(F.expr(f"slice(keys, 1, {length})")).alias("at", "word"))
 
 
 #: x: the longer set, y: the shorter or equal one.  Needed overlap, then the positional filter, then the word maps.
 NEED = "ceil(4 * (x.n + y.n) / 9)"
 FITS = f"x.n >= y.n and 4 * x.n <= 5 * y.n and 1 + least(x.n - x.at - 1, y.n - y.at - 1) >= {NEED} and bit_count(x.map ^ y.map) <= x.n + y.n - 2 * {NEED}"
+X_FIRST = "(x.doc_id < y.doc_id or (x.doc_id = y.doc_id and x.line < y.line))"
 OTHER = "(x.doc_id <> y.doc_id or x.line <> y.line)"
+Y_FIRST = "(y.doc_id < x.doc_id or (y.doc_id = x.doc_id and y.line < x.line))"
 
 
 def ordered(pairs: DataFrame) -> DataFrame:
@@ -66,53 +77,52 @@ def ordered(pairs: DataFrame) -> DataFrame:
     return pairs.select(F.greatest(a, b).alias("later"), F.least(a, b).alias("earlier"))
 
 
-def verified(sets: DataFrame, pairs: DataFrame, scratch: Scratch) -> DataFrame:
+def verified(docs: DataFrame, pairs: DataFrame, scratch: Scratch) -> DataFrame:
     """Later lines (doc_id, line) of the pairs whose whole sets reach the similarity.
 
-    A broadcast of at most SIEVE hash values of the lines in question keeps the other lines' keys out of the shuffle."""
+    A broadcast of at most SIEVE hash values of the lines in question keeps the words of other lines out of the shuffle."""
     pairs = scratch.put(pairs.distinct())
     sieve = lambda c: F.pmod(F.xxhash64(c), F.lit(SIEVE)).cast("int").alias("sieve")
     asked = pairs.select(sieve(F.col("later"))).union(pairs.select(sieve(F.col("earlier")))).distinct()
-    keyed = sets.select(F.struct("doc_id", "line").alias("id"), "keys").withColumn("sieve", sieve(F.col("id"))).join(F.broadcast(asked), "sieve", "left_semi").drop("sieve")
+    lines = docs.select("doc_id", F.posexplode(F.split("text", "\n")).alias("line", "body")).select(F.struct("doc_id", "line").alias("id"), "body")
+    keyed = lines.withColumn("sieve", sieve(F.col("id"))).join(F.broadcast(asked), "sieve", "left_semi").select("id", hashes(F.col("body")).alias("keys"))
+    keyed = scratch.put(keyed)
     both = pairs.join(keyed.select(F.col("id").alias("later"), F.col("keys").alias("k1")), "later").join(keyed.select(F.col("id").alias("earlier"), F.col("keys").alias("k2")), "earlier")
     sized = both.select("later", F.size(F.array_intersect("k1", "k2")).alias("same"), (F.size("k1") + F.size("k2")).alias("total"))
     out = scratch.put(sized.filter("5 * same >= 4 * (total - same)").select("later.doc_id", "later.line").distinct())
-    scratch.drop(pairs)
+    scratch.drop(pairs, keyed)
     return out
 
 
 def matching_lines(docs: DataFrame) -> tuple[Scratch, DataFrame]:
     """(doc_id, line) of every line that matches an earlier one."""
     scratch = Scratch(docs.sparkSession, "lines")
-    raw = line_sets(docs.select("doc_id", "text"), rarity(docs.select("text")))
+    docs = docs.select("doc_id", "text")
+    lines = lines_of(docs)
     at = F.struct("doc_id", "line")
-    grouped = raw.withColumn("digest", F.xxhash64("n", "keys")).groupBy("digest").agg(F.min(F.struct(at.alias("id"), F.col("n"), F.col("keys"))).alias("least"), F.count("*").alias("copies"))
-    word_map = F.expr("aggregate(keys, 0L, (m, k) -> m | shiftleft(1L, cast(k & 63 as int)))")
-    sets = scratch.put(grouped.select("digest", "copies", "least.id.doc_id", "least.id.line", "least.n", "least.keys").withColumn("map", word_map))
-    total = int(sets.agg(F.sum("copies")).first()[0] or 0)
-    repeated = sets.filter("copies > 1").select("digest", "copies", F.struct("doc_id", "line").alias("first"))
-    copies = lookup(raw.select("doc_id", "line", F.xxhash64("n", "keys").alias("digest")), repeated, "digest", "copies", max(1, total)).filter(at != F.col("first")).select("doc_id", "line")
+    first = F.min(F.struct("doc_id", "line", "n", "map", "keys")).alias("least")
+    sets = scratch.put(with_prefix(lines, rarity(docs)).groupBy("d1", "d2").agg(first, F.count("*").alias("copies")).select("d1", "d2", "copies", "least.*"))
+    total = max(1, int(sets.agg(F.sum("copies")).first()[0] or 0))
+    repeated = sets.filter("copies > 1").select(F.struct("d1", "d2").alias("digest"), "copies", at.alias("first"))
+    copies = lookup(lines.select("doc_id", "line", F.struct("d1", "d2").alias("digest")), repeated, "digest", "copies", total).filter(at != F.col("first")).select("doc_id", "line")
     copies = scratch.put(copies)
 
-    looking = prefix(sets, "n - cast(ceil(4 * n / 5) as int) + 1").alias("x")
-    found_by = prefix(sets, "n - cast(ceil(8 * n / 9) as int) + 1").alias("y")
-    rare = looking.filter("not frequent").alias("x").join(found_by.filter("not frequent").alias("y"), F.expr(f"x.word = y.word and {FITS} and {OTHER} and (x.n > y.n or x.doc_id > y.doc_id or (x.doc_id = y.doc_id and x.line > y.line))"))
-    often = scratch.put(prefix(sets, "n - cast(ceil(4 * n / 5) as int) + 1").filter("frequent").select("doc_id", "line", "n", "map", "at", "word", (F.col("at") < F.expr("n - cast(ceil(8 * n / 9) as int) + 1")).alias("short")))
-    group = F.xxhash64("word", "n").alias("group")
-    heads = often.groupBy(group).agg(F.count("*").alias("rows"), F.min(F.struct("doc_id", "line", "n", "map", "at")).alias("y")).filter("rows > 1")
-    led = lookup(often.withColumn("group", group), heads, "group", "rows", max(1, total)).select(F.struct("doc_id", "line", "n", "map", "at").alias("x"), "y")
-    near = verified(sets, ordered(rare).unionByName(ordered(led.filter(f"{OTHER} and {FITS}"))), scratch)
-    open_ = often.join(near, ["doc_id", "line"], "left_anti")
+    leading = prefix(sets, f"least({LEADING}, {LOOKING})").withColumn("group", F.struct("word", "n"))
+    heads = leading.groupBy("group").agg(F.count("*").alias("rows"), F.min(F.struct("doc_id", "line", "n", "map", "at")).alias("y")).filter("rows > 1")
+    led = lookup(leading.select("group", F.struct("doc_id", "line", "n", "map", "at").alias("x")), heads, "group", "rows", total)
+    near = verified(docs, ordered(led.filter(f"{OTHER} and {FITS}")), scratch)
+    tagged = scratch.put(sets.select("doc_id", "line", "n", "map", "keys").join(near.withColumn("settled", F.lit(True)), ["doc_id", "line"], "left"))
+    scratch.drop(sets)
+
     # an unsettled line is the later of a pair: as the longer set it looks, as the shorter it is found
-    x, y = open_.alias("x"), often.filter("short").alias("y")
-    earlier = "(y.doc_id < x.doc_id or (y.doc_id = x.doc_id and y.line < x.line))"
-    as_longer = ordered(x.join(y, F.expr(f"x.word = y.word and {FITS} and {earlier}")))
-    x, y = often.alias("x"), open_.filter("short").alias("y")
-    earlier = "(x.doc_id < y.doc_id or (x.doc_id = y.doc_id and x.line < y.line))"
-    as_shorter = ordered(x.join(y, F.expr(f"x.word = y.word and {FITS} and {earlier} and x.n > y.n")))
-    near2 = verified(sets, as_longer.unionByName(as_shorter), scratch)
+    free = tagged.filter("settled is null")
+    x, y = prefix(free, LOOKING).alias("x"), prefix(tagged, FOUND_BY, "settled").alias("y")
+    as_longer = x.join(y, F.expr(f"x.word = y.word and {FITS} and ({Y_FIRST} or ({OTHER} and x.n > y.n and y.settled is null))"))
+    x, y = prefix(tagged.filter("settled"), LOOKING).alias("x"), prefix(free, FOUND_BY).alias("y")
+    as_shorter = x.join(y, F.expr(f"x.word = y.word and {FITS} and {X_FIRST} and x.n > y.n"))
+    near2 = verified(docs, ordered(as_longer).unionByName(ordered(as_shorter)), scratch)
     out = scratch.put(copies.unionByName(near).unionByName(near2).distinct())
-    scratch.drop(sets, often, copies, near, near2)
+    scratch.drop(tagged, copies, near, near2)
     return scratch, out
 
 
