@@ -22,7 +22,7 @@ from pyspark.sql import functions as F
 
 from .common import Scratch, lookup
 
-BUCKETS = 1 << 16
+BUCKETS = 1 << 18
 LEADING = 3
 SIEVE = 1 << 20
 SPACES = "[\\x20\\x09-\\x0D]+"
@@ -52,10 +52,10 @@ def lines_of(docs: DataFrame) -> DataFrame:
 
 def with_prefix(lines: DataFrame, levels: list[int]) -> DataFrame:
     """Adds n, the 64-bit word map, and the first keys of each line's set, rare words first."""
-    table = f"cast(split('{','.join(str(x << 55) for x in levels)}', ',') as array<bigint>)"
+    table = f"cast(split('{','.join(map(str, levels))}', ',') as array<int>)"
     keyed = lines.withColumn("words", hashes(F.col("body"))).withColumn("n", F.size("words"))
     word_map = "aggregate(words, 0L, (m, h) -> m | shiftleft(1L, cast(shiftrightunsigned(h, 16) & 63 as int)))"
-    keys = f"sort_array(transform(words, h -> get({table}, cast(h & {BUCKETS - 1} as int)) | shiftrightunsigned(h, 9)))"
+    keys = f"sort_array(transform(words, h -> shiftleft(cast(get({table}, cast(h & {BUCKETS - 1} as int)) as bigint), 55) | shiftrightunsigned(h, 9)))"
     return keyed.withColumn("map", F.expr(word_map)).withColumn("keys", F.expr(f"slice({keys}, 1, {LOOKING})")).drop("words", "body")
 
 
