@@ -3,7 +3,8 @@
 A line is the set of its lower-cased words.  Words are ordered by rarity (counted over the whole corpus in a fixed number
 of hash buckets, ties by hash), so that two sets of Jaccard similarity 0.8 or more must share a word among the first few
 of each: the longer set looks with n - ceil(0.8 n) + 1 words, the shorter is found by n - ceil(8 n / 9) + 1.  Candidates
-must also pass the length filter, the positional filter and a bound on the symmetric difference from 64-bit word maps;
+must also pass the length filter, the positional filter and a bound on the symmetric difference from parity maps (64 bits that
+words toggle, 128 for long sets: the maps of two sets differ in no more bits than the sets in words);
 what is left is verified on the whole sets.  A line is removed if an earlier line (by doc_id, then line number) matches.
 
 Equal lines are found by grouping their digests, so copies never meet in the join.  Only the prefixes of the sets travel:
@@ -24,6 +25,7 @@ from .common import Scratch, lookup
 
 BUCKETS = 1 << 18
 LEADING = 3
+LONG = 80
 SIEVE = 1 << 20
 SPACES = "[\\x20\\x09-\\x0D]+"
 LOOKING, FOUND_BY = "n - cast(ceil(4 * n / 5) as int) + 1", "n - cast(ceil(8 * n / 9) as int) + 1"
@@ -51,21 +53,22 @@ def lines_of(docs: DataFrame) -> DataFrame:
 
 
 def with_prefix(lines: DataFrame, levels: list[int]) -> DataFrame:
-    """Adds n, the 64-bit word map, and the first keys of each line's set, rare words first."""
+    """Adds n, the parity maps (the second one for sets over ``LONG`` words, else 0), and the first keys of each line's set, rare words first."""
     table = f"cast(split('{','.join(map(str, levels))}', ',') as array<int>)"
     keyed = lines.withColumn("words", hashes(F.col("body"))).withColumn("n", F.size("words"))
-    word_map = "aggregate(words, 0L, (m, h) -> m | shiftleft(1L, cast(shiftrightunsigned(h, 16) & 63 as int)))"
+    toggled = "m ^ shiftleft(1L, cast(shiftrightunsigned(h, 20) & 63 as int))"
+    two = f"case when h & 524288 = 0 then m else {toggled} end"
     keys = f"sort_array(transform(words, h -> shiftleft(cast(get({table}, cast(h & {BUCKETS - 1} as int)) as bigint), 55) | shiftrightunsigned(h, 9)))"
-    return keyed.withColumn("map", F.expr(word_map)).withColumn("keys", F.expr(f"slice({keys}, 1, {LOOKING})")).drop("words", "body")
+    return keyed.withColumn("map", F.expr(f"aggregate(words, 0L, (m, h) -> {toggled})")).withColumn("map2", F.expr(f"case when n <= {LONG} then 0L else aggregate(words, 0L, (m, h) -> {two}) end")).withColumn("keys", F.expr(f"slice({keys}, 1, {LOOKING})")).drop("words", "body")
 
 
 def prefix(sets: DataFrame, length: str, *more: str) -> DataFrame:
-    return sets.select("doc_id", "line", "n", "map", *more, F.posexplode(F.expr(f"slice(keys, 1, {length})")).alias("at", "word"))
+    return sets.select("doc_id", "line", "n", "map", "map2", *more, F.posexplode(F.expr(f"slice(keys, 1, {length})")).alias("at", "word"))
 
 
 #: x: the longer set, y: the shorter or equal one.  Needed overlap, then the positional filter, then the word maps.
 NEED = "ceil(4 * (x.n + y.n) / 9)"
-FITS = f"x.n >= y.n and 4 * x.n <= 5 * y.n and 1 + least(x.n - x.at - 1, y.n - y.at - 1) >= {NEED} and bit_count(x.map ^ y.map) <= x.n + y.n - 2 * {NEED}"
+FITS = f"x.n >= y.n and 4 * x.n <= 5 * y.n and 1 + least(x.n - x.at - 1, y.n - y.at - 1) >= {NEED} and bit_count(x.map ^ y.map) <= x.n + y.n - 2 * {NEED} and (least(x.n, y.n) <= {LONG} or bit_count(x.map ^ y.map ^ x.map2 ^ y.map2) + bit_count(x.map2 ^ y.map2) <= x.n + y.n - 2 * {NEED})"
 X_FIRST = "(x.doc_id < y.doc_id or (x.doc_id = y.doc_id and x.line < y.line))"
 OTHER = "(x.doc_id <> y.doc_id or x.line <> y.line)"
 Y_FIRST = "(y.doc_id < x.doc_id or (y.doc_id = x.doc_id and y.line < x.line))"
@@ -100,7 +103,7 @@ def matching_lines(docs: DataFrame) -> tuple[Scratch, DataFrame]:
     docs = docs.select("doc_id", "text")
     lines = lines_of(docs)
     at = F.struct("doc_id", "line")
-    first = F.min(F.struct("doc_id", "line", "n", "map", "keys")).alias("least")
+    first = F.min(F.struct("doc_id", "line", "n", "map", "map2", "keys")).alias("least")
     sets = scratch.put(with_prefix(lines, rarity(docs)).groupBy("d1", "d2").agg(first, F.count("*").alias("copies")).select("d1", "d2", "copies", "least.*"))
     total = max(1, int(sets.agg(F.sum("copies")).first()[0] or 0))
     repeated = sets.filter("copies > 1").select(F.struct("d1", "d2").alias("digest"), "copies", at.alias("first"))
@@ -108,10 +111,10 @@ def matching_lines(docs: DataFrame) -> tuple[Scratch, DataFrame]:
     copies = scratch.put(copies)
 
     leading = prefix(sets, f"least({LEADING}, {LOOKING})").withColumn("group", F.struct("word", "n"))
-    heads = leading.groupBy("group").agg(F.count("*").alias("rows"), F.min(F.struct("doc_id", "line", "n", "map", "at")).alias("y")).filter("rows > 1")
-    led = lookup(leading.select("group", F.struct("doc_id", "line", "n", "map", "at").alias("x")), heads, "group", "rows", total)
+    heads = leading.groupBy("group").agg(F.count("*").alias("rows"), F.min(F.struct("doc_id", "line", "n", "map", "map2", "at")).alias("y")).filter("rows > 1")
+    led = lookup(leading.select("group", F.struct("doc_id", "line", "n", "map", "map2", "at").alias("x")), heads, "group", "rows", total)
     near = verified(docs, ordered(led.filter(f"{OTHER} and {FITS}")), scratch)
-    tagged = scratch.put(sets.select("doc_id", "line", "n", "map", "keys").join(near.withColumn("settled", F.lit(True)), ["doc_id", "line"], "left"))
+    tagged = scratch.put(sets.select("doc_id", "line", "n", "map", "map2", "keys").join(near.withColumn("settled", F.lit(True)), ["doc_id", "line"], "left"))
     scratch.drop(sets)
 
     # an unsettled line is the later of a pair: as the longer set it looks, as the shorter it is found
