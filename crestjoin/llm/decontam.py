@@ -3,9 +3,8 @@
 A seed is a fixed mask over consecutive words; the words at its open positions are hashed and the others ignored, so a
 substituted word breaks only the seeds that look at it.  Seeds of the benchmark mark a bitmap of fixed size; seeds of
 the documents that the bitmap lets pass are joined to the benchmark's exactly.  Each hit names an alignment (document,
-item, distance of their positions); the alignment is then scored word by word around the hits, +1 for an equal word and
--4 for another, and its best stretch counts as an overlap if it has ``least_words`` words, or the whole item, with at
-most a fifth of them different.
+item, distance of their positions); the alignment is then compared word by word around the hits, and its longest stretch
+with at most a fifth of the words different counts as an overlap if it has ``least_words`` words, or the whole item.
 
 Items shorter than a mask are hashed whole.  Null and empty texts have no seeds and are kept; an empty benchmark leaves
 all documents.  Words are compared in lower case (A-Z).  Repeated rows are judged alike.  Extra columns are not read.
@@ -106,13 +105,14 @@ def candidate(bitmap, short: list[int]):
     return run
 
 
-def best_stretch(same: np.ndarray) -> tuple[int, int, int]:
-    """(start, stop, equal words) of the stretch of greatest sum, +1 for equal and -4 for different words."""
+def longest_stretch(same: np.ndarray) -> tuple[int, int, int]:
+    """(start, stop, equal words) of the longest stretch with at most a fifth different: +1 for equal and -4 for different
+    words have a sum of zero or more.  The first of several; empty if no word is equal."""
     total = np.concatenate([[0], np.cumsum(np.where(same, 1, -4))])
-    low = np.minimum.accumulate(total)
-    stop = int(np.argmax(total - low))
-    start = int(np.flatnonzero(total[: stop + 1] == low[stop])[-1])
-    return start, stop, int(same[start:stop].sum())
+    # for each stop, the earliest start whose total isn't above its own: the running minimum falls, so it can be searched
+    start = np.searchsorted(-np.minimum.accumulate(total), -total, "left")
+    stop = int(np.argmax(np.arange(len(total)) - start))
+    return int(start[stop]), stop, int(same[start[stop] : stop].sum())
 
 
 def aligner(least_words: int):
@@ -124,8 +124,8 @@ def aligner(least_words: int):
                 if hi <= lo:
                     continue
                 same = np.array(tokens[lo - region : hi - region]) == np.array(item[lo - shift : hi - shift])
-                start, stop, equal = best_stretch(same)
-                if stop - start >= min(least_words, len(item)) and 5 * equal >= 4 * (stop - start):
+                start, stop, equal = longest_stretch(same)
+                if stop - start >= min(least_words, len(item)):
                     out.append((doc, item_id, lo + start, stop - start, equal))
             yield pa.RecordBatch.from_arrays([pa.array([x[i] for x in out], pa.int64()) for i in range(5)], names=["doc_id", "item_id", "word_at", "n_words", "n_equal"])
 

@@ -181,6 +181,25 @@ def test_decontamination(spark, docs):
     assert decontam.decontaminate(docs, bench.limit(0)).filter("contaminated").count() == 0
 
 
+def test_decontamination_with_changes_near_the_ends(spark):
+    rnd = random.Random(5)
+    item = [f"w{i}" for i in range(15)]
+    texts = []
+    for at in range(15):
+        copy = [*item]
+        copy[at] = "changed"
+        texts.append((at, " ".join([*prose(at, 20).split(), *copy, *prose(50 + at, 20).split()])))
+    texts.append((99, " ".join([*prose(98, 20).split(), *item[:9], *prose(99, 20).split()])))  # too little of it
+    bench = spark.createDataFrame([(1, " ".join(item))], "item_id long, text string")
+    got = {r.doc_id: r for r in decontam.decontaminate(spark.createDataFrame(texts, "doc_id long, text string"), bench).collect()}
+    assert [i for i, r in got.items() if r.kept] == [99] and all(r.longest_overlap == 15 for i, r in got.items() if i != 99)
+    for _ in range(200):
+        same = np.array([rnd.random() < 0.8 for _ in range(rnd.randint(1, 30))])
+        start, stop, equal = decontam.longest_stretch(same)
+        lengths = [b - a for a in range(len(same)) for b in range(a + 1, len(same) + 1) if 5 * same[a:b].sum() >= 4 * (b - a)]
+        assert stop - start == max(lengths, default=0) and equal == same[start:stop].sum() and 5 * equal >= 4 * (stop - start)
+
+
 def test_language_model(spark, docs):
     held = {i: zlib.crc32(str(i).encode()) % 5 == 1 for i, _ in corpus()}
     tokens = {i: [*WORD.findall((t or "").translate(LOWER)), None] for i, t in corpus()}
