@@ -268,3 +268,13 @@ def test_mixture(spark, small):
         have, mass = (r.rate * r.tokens * r[f"p{d}"]).sum(), (r.tokens * r[f"p{d}"]).sum()
         assert abs(have - w * mass) <= max(0.02 * mass, 50)
     assert mixture.rates(docs.limit(0), labels).count() == 0 and mixture.rates(docs.limit(5), labels.limit(0)).count() == 5
+
+
+def test_mixture_meets_its_targets(spark, small):
+    docs, labels = spark.read.parquet(f"{small}/documents.parquet"), spark.read.parquet(f"{small}/labels.parquet")
+    r = mixture.rates(docs, labels).toPandas()
+    off = [abs((r.rate * r.tokens * r[f"p{d}"]).sum() / (r.tokens * r[f"p{d}"]).sum() - w) for d, w in enumerate(mixture.WANTED)]
+    assert max(off) < 1e-4 and r.residual.iloc[0] == pytest.approx(max(off), abs=1e-6)
+    # documents that belong to all domains alike can't meet targets that differ: the least squares, and a residual that says so
+    r = mixture.rates(docs.limit(5), labels.limit(0)).toPandas()
+    assert np.allclose(r.rate, np.mean(mixture.WANTED), atol=1e-3) and r.residual.iloc[0] == pytest.approx(max(mixture.WANTED) - np.mean(mixture.WANTED), abs=1e-3)
