@@ -216,6 +216,24 @@ def test_language_model(spark, docs):
     assert by[5].bits_per_byte < 8
 
 
+def test_gate_weights_are_fitted_and_short_texts_refined(spark):
+    # short texts in which every third word follows from the word before
+    rnd, rows = random.Random(3), []
+    for i in range(400):
+        words = []
+        while len(words) < 36:
+            a = rnd.randrange(60)
+            words += [f"a{a}", f"b{a}", f"c{rnd.randrange(60)}"]
+        rows.append((i, " ".join(words)))
+    texts = spark.createDataFrame(rows, "doc_id long, text string")
+    held = [r.bits_per_byte for r in mixing_lm.score(texts.repartition(3)).collect() if r.held_out]
+    assert np.mean(held) < 1.285  # 1.306 with weights set by hand and steps of 1,024 bits
+    # the order and the number of tasks change the fit by little
+    again = [r.bits_per_byte for r in mixing_lm.score(texts.repartition(1)).collect() if r.held_out]
+    assert np.mean(again) == pytest.approx(np.mean(held), rel=0.01)
+    assert mixing_lm.BLOCK <= 15 * 10  # about ten words at most
+
+
 def test_huffman_and_mixing_are_a_distribution():
     codes = mixing_lm.Codes(np.array([5, 9], np.uint64), np.array([4, 2]), 3, 1, np.zeros(257, np.int64))
     lengths = np.diff(codes.words["first"])
