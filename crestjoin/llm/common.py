@@ -10,6 +10,8 @@ from pyspark.sql import functions as F
 
 #: A key with more than rows/HOT_PARTS rows is hot; there are at most HOT_PARTS of them, so a broadcast of one row each is bounded.
 HOT_PARTS = 2000
+#: Hash values that a sieve knows at most.
+SIEVE = 1 << 20
 
 
 #: Rows of an Arrow batch: texts are long, and a batch is held by the JVM and by its Python worker at once.
@@ -65,6 +67,13 @@ def lookup(rows: DataFrame, unique: DataFrame, key: str, count: str, total: int,
     return rows.join(F.broadcast(hot), key, "inner").unionByName(rows.join(heavy, key, "left_anti").join(cold, key, how), allowMissingColumns=how != "inner")
 
 
+def sieved(rows: DataFrame, wanted: DataFrame, key: str, how: str = "left_semi") -> DataFrame:
+    """The rows whose key may be among ``wanted`` (``left_semi``), or can't be (``left_anti``), without a shuffle of them: at
+    most SIEVE hash values are broadcast, whatever the input.  The exact join that follows then shuffles fewer rows."""
+    slot = F.pmod(F.xxhash64(key), F.lit(SIEVE)).cast("int").alias("_slot")
+    return rows.withColumn("_slot", slot).join(F.broadcast(wanted.select(slot).distinct()), "_slot", how).drop("_slot")
+
+
 def components(scratch: Scratch, edges: DataFrame) -> DataFrame:
     """(node, component): the smallest node reachable over ``edges`` (a, b), for every node that has an edge.
 

@@ -7,9 +7,11 @@ interval is reported, with all its occurrences, if the symbols before them diffe
 ``repeated_spans`` brings equal strings together without one global array.  Every window of ``length`` bytes is named by
 the least hash of the short grams inside it, a function of the window's content alone, so equal windows get equal names
 wherever they stand.  Runs of windows with one name form a segment (the windows and the bytes that they cover).  Names
-seen once can hold no repeat and are dropped; equal segments are counted; only one copy of each different segment of a
-name that has several goes, as bytes, to the suffix-array kernel.  A name with more than ``HOT_SEGMENTS`` different
-segments would overload one task: its windows are compared by 128-bit digests, spread over all tasks.
+seen once can hold no repeat and are dropped; segments with equal 128-bit BLAKE2 digests are counted; only one copy of
+each different segment of a name that has several goes, as bytes, to the suffix-array kernel.  A name with more than
+``HOT_SEGMENTS`` different segments would overload one task, so its segments are cut again by longer names: the least
+hashes under 2, 4, 8 ... further hash functions.  Windows that differ part sooner or later, equal ones never, and in the
+end every window goes through the kernel.
 
 Null texts count as empty, texts shorter than ``length`` bytes have no window, repeated rows repeat each other and so
 lose all that is long enough.  ``doc_id`` must be unique.  Extra columns are not read.
@@ -19,6 +21,7 @@ from __future__ import annotations
 
 import hashlib
 from collections.abc import Iterator
+from functools import reduce
 
 import numpy as np
 import pyarrow as pa
@@ -26,12 +29,14 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import textkernel as tk
-from .common import Scratch, lookup
+from .common import Scratch, lookup, sieved
 
-GRAM = 32
+GRAM = 64
 PIECE_BYTES = 2 << 20
 RUN_WINDOWS = 1024
 HOT_SEGMENTS = 4096
+#: Names of this many hash functions tell any two windows apart that have different grams; no further cut can help.
+MOST_NAMES = 512
 KERNEL_BYTES = 1 << 20
 DIVERSE = -1
 
@@ -152,23 +157,25 @@ def sliding(x: np.ndarray, width: int, op: np.ufunc, fill: int) -> np.ndarray:
     return op(backward[:n], forward[width - 1 : width - 1 + n])
 
 
-def segments(data: np.ndarray, offsets: np.ndarray, length: int) -> tuple[np.ndarray, ...]:
-    """(document, first byte in the buffer, bytes, name, content hash, 1 if the name's gram stands there twice)."""
-    width = length - GRAM + 1
-    none = tuple(np.zeros(0, t) for t in (np.int64, np.int64, np.int64, np.int64, np.int64, np.int64))
-    if len(data) < length:
-        return none
-    grams = tk.rolling(data, GRAM)
-    low = sliding(grams, width, np.minimum, np.iinfo(np.uint64).max)
+def window_names(grams: np.ndarray, width: int, functions: int) -> np.ndarray:
+    """Of each window, the least gram hash; or, for several functions, a digest of the least hashes under each."""
+    if not functions:
+        return sliding(grams, width, np.minimum, np.iinfo(np.uint64).max)
+    out = np.zeros(len(grams) - width + 1, np.uint64)
+    for i in range(functions):
+        seed = tk.mix(np.array([functions * 1024 + i + 1], np.uint64))[0]
+        out = tk.mix(out * tk.MULT + sliding(tk.mix(grams ^ seed), width, np.minimum, np.iinfo(np.uint64).max))
+    return out
+
+
+def runs_of(low: np.ndarray, offsets: np.ndarray, length: int) -> tuple[np.ndarray, np.ndarray]:
+    """(first window, windows) of each run of windows with one name inside one document, in parts of ``RUN_WINDOWS``."""
     n = len(low)
     valid = np.zeros(n + 1, np.int64)
-    for a, b in zip(offsets[:-1].tolist(), offsets[1:].tolist()):
-        if b - a >= length:
-            valid[a] += 1
-            valid[b - length + 1] -= 1
+    fits = np.flatnonzero(np.diff(offsets) >= length)
+    np.add.at(valid, offsets[:-1][fits], 1)
+    np.add.at(valid, offsets[1:][fits] - length + 1, -1)
     valid = np.cumsum(valid[:-1]) > 0
-    if not valid.any():
-        return none
     new = valid.copy()
     new[1:] &= (low[1:] != low[:-1]) | ~valid[:-1]
     edge = offsets[:-1][offsets[:-1] < n]
@@ -179,26 +186,39 @@ def segments(data: np.ndarray, offsets: np.ndarray, length: int) -> tuple[np.nda
     if (count > RUN_WINDOWS).any():
         parts = -(-count // RUN_WINDOWS)
         inside = np.arange(parts.sum()) - np.repeat(np.cumsum(parts) - parts, parts)
-        begin = np.repeat(first, parts) + inside * RUN_WINDOWS
-        count = np.minimum(np.repeat(ends, parts) - begin, RUN_WINDOWS)
-        first = begin
-    size = count + length - 1
-    name = low[first]
-    sums = np.zeros(len(data) + 1, np.uint64)
-    np.cumsum((data.astype(np.uint64) + np.uint64(1)) * tk.powers(tk.MULT, len(data)), out=sums[1:])
-    content = tk.mix((sums[first + size] - sums[first]) * tk.powers(tk.INVERSE, len(data))[first] + size.astype(np.uint64))
-    least_at = np.flatnonzero(grams[width - 1 : n] == sliding(low, width, np.maximum, 0)) + width - 1 if n >= width else np.zeros(0, np.int64)
-    # near the ends of the buffer, where that test doesn't reach, all grams are looked at
-    least_at = np.unique(np.concatenate([np.arange(min(width - 1, len(grams))), least_at, np.arange(min(n, len(grams)), len(grams))]))
-    value = grams[least_at]
-    twin = twins(least_at, value, width)
+        first = np.repeat(first, parts) + inside * RUN_WINDOWS
+        count = np.minimum(np.repeat(ends, parts) - first, RUN_WINDOWS)
+    return first, count
+
+
+def segments(data: np.ndarray, offsets: np.ndarray, length: int, functions: int = 0) -> tuple[np.ndarray, ...]:
+    """(document, first byte in the buffer, bytes, name, 1 if the name's gram stands there twice)."""
+    width = length - GRAM + 1
+    if len(data) < length:
+        return tuple(np.zeros(0, np.int64) for _ in range(5))
+    grams = tk.rolling(data, GRAM)
+    low = window_names(grams, width, functions)
+    first, count = runs_of(low, offsets, length)
     multi = np.zeros(len(first), np.int64)
-    if len(twin[0]):
-        at = np.searchsorted(twin[0], first)
-        ok = at < len(twin[0])
-        multi[ok] = twin[1][at[ok]] <= first[ok] + count[ok] - 1 + width - 1
+    if not functions and len(first):
+        n = len(low)
+        least_at = np.flatnonzero(grams[width - 1 : n] == sliding(low, width, np.maximum, 0)) + width - 1 if n >= width else np.zeros(0, np.int64)
+        # near the ends of the buffer, where that test doesn't reach, all grams are looked at
+        least_at = np.unique(np.concatenate([np.arange(min(width - 1, len(grams))), least_at, np.arange(min(n, len(grams)), len(grams))]))
+        twin = twins(least_at, grams[least_at], width)
+        if len(twin[0]):
+            at = np.searchsorted(twin[0], first)
+            ok = at < len(twin[0])
+            multi[ok] = twin[1][at[ok]] <= first[ok] + count[ok] - 1 + width - 1
     document = np.searchsorted(offsets, first, "right") - 1
-    return document, first, size, name.view(np.int64), content.view(np.int64), multi
+    return document, first, count + length - 1, low[first].view(np.int64), multi
+
+
+def digests(data: np.ndarray, first: np.ndarray, size: np.ndarray) -> np.ndarray:
+    """128-bit digests of stretches of the buffer, as two numbers each."""
+    raw = data.tobytes()
+    found = [hashlib.blake2b(raw[a:b], digest_size=16).digest() for a, b in zip(first.tolist(), (first + size).tolist())]
+    return np.frombuffer(b"".join(found), np.int64).reshape(-1, 2)
 
 
 def twins(at: np.ndarray, value: np.ndarray, width: int) -> tuple[np.ndarray, np.ndarray]:
@@ -213,20 +233,58 @@ def twins(at: np.ndarray, value: np.ndarray, width: int) -> tuple[np.ndarray, np
     return a, np.minimum.accumulate(b[::-1])[::-1]
 
 
-SEGMENT_SCHEMA = "name long, content long, doc_id long, start long, n_bytes long, multi long"
+NAME_SCHEMA = "name long, multi long"
+SEGMENT_SCHEMA = "name long, d1 long, d2 long, doc_id long, start long, n_bytes long, multi long, whole boolean"
+
+
+def pieces(batches: Iterator[pa.RecordBatch], length: int) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray, int]]:
+    """(ids, bytes, offsets, place of the first byte): texts in lots of bounded size, a longer one in overlapping pieces."""
+    for batch in tk.slices(batches, most=PIECE_BYTES):
+        data, offsets = tk.layout(batch.column("text"))
+        ids = batch.column("doc_id").cast(pa.int64()).to_numpy(zero_copy_only=False)
+        if len(ids) > 1:
+            yield ids, data, offsets, 0
+            continue
+        for base in range(0, max(1, len(data)), PIECE_BYTES):
+            piece = data[base : base + PIECE_BYTES + length - 1]
+            yield ids, piece, np.array([0, len(piece)]), base
 
 
 def namer(length: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in tk.slices(batches, most=PIECE_BYTES):
-            data, offsets = tk.layout(batch.column("text"))
-            ids = batch.column("doc_id").cast(pa.int64()).to_numpy(zero_copy_only=False)
-            for base in range(0, max(1, len(data)), PIECE_BYTES) if len(ids) == 1 else (0,):
-                piece = data[base : base + PIECE_BYTES + length - 1] if len(ids) == 1 else data
-                bounds = np.array([0, len(piece)]) if len(ids) == 1 else offsets
-                doc, first, size, name, content, multi = segments(piece, bounds, length)
-                if len(doc):
-                    yield pa.RecordBatch.from_arrays([pa.array(x) for x in (name, content, ids[doc], first - bounds[doc] + base, size, multi)], names=["name", "content", "doc_id", "start", "n_bytes", "multi"])
+        for _, data, offsets, _ in pieces(batches, length):
+            *_, name, multi = segments(data, offsets, length)
+            if len(name):
+                yield pa.RecordBatch.from_arrays([pa.array(name), pa.array(multi)], names=["name", "multi"])
+
+    return run
+
+
+def segmenter(length: int):
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for ids, data, offsets, base in pieces(batches, length):
+            doc, first, size, name, multi = segments(data, offsets, length)
+            if len(doc):
+                d = digests(data, first, size)
+                yield pa.RecordBatch.from_arrays([pa.array(x) for x in (name, d[:, 0], d[:, 1], ids[doc], first - offsets[doc] + base, size, multi, np.zeros(len(doc), bool))], names=[x.split()[0] for x in SEGMENT_SCHEMA.split(", ")])
+
+    return run
+
+
+def resegmenter(length: int, functions: int):
+    """The wanted segments of each text, cut again by names of so many functions."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for ids, want, cut in wanted_bytes(batches):
+            for low in range(0, len(cut), 4096):
+                part = cut[low : low + 4096]
+                data, offsets = np.frombuffer(b"".join(part), np.uint8), np.concatenate([[0], np.cumsum([len(x) for x in part])])
+                of, first, size, name, _ = segments(data, offsets, length, functions)
+                if not len(of):
+                    continue
+                d, at = digests(data, first, size), of + low
+                name = tk.mix(name.view(np.uint64) ^ want["name"].view(np.uint64)[at]).view(np.int64)
+                yield pa.RecordBatch.from_arrays([pa.array(x) for x in (name, d[:, 0], d[:, 1], ids[at], want["start"][at] + first - offsets[of], size, want["multi"][at], want["whole"][at])], names=[x.split()[0] for x in SEGMENT_SCHEMA.split(", ")])
 
     return run
 
@@ -240,17 +298,21 @@ def list_column(batch: pa.RecordBatch, name: str) -> tuple[np.ndarray, dict[str,
     return np.concatenate([[0], np.cumsum(lengths)]), {f.name: flat.field(i).to_numpy(zero_copy_only=False) for i, f in enumerate(flat.type)}
 
 
-def cutter(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """The bytes of the wanted segments of each text."""
+def wanted_bytes(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[np.ndarray, dict[str, np.ndarray], list[bytes]]]:
+    """(document, fields, bytes) of the wanted segments of each text."""
     for batch in tk.slices(batches):
         data, offsets = tk.layout(batch.column("text"))
         bounds, want = list_column(batch, "want")
         owner = np.repeat(np.arange(len(bounds) - 1), np.diff(bounds))
         start = offsets[owner] + want["start"]
         raw = data.tobytes()
-        cut = [raw[a:b] for a, b in zip(start.tolist(), (start + want["n_bytes"]).tolist())]
         ids = batch.column("doc_id").cast(pa.int64()).to_numpy(zero_copy_only=False)
-        yield pa.RecordBatch.from_arrays([pa.array(want["name"]), pa.array(ids[owner]), pa.array(want["start"]), pa.array(want["whole"]), pa.array(cut, pa.binary())], names=["name", "doc_id", "start", "whole", "bytes"])
+        yield ids[owner], want, [raw[a:b] for a, b in zip(start.tolist(), (start + want["n_bytes"]).tolist())]
+
+
+def cutter(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    for ids, want, cut in wanted_bytes(batches):
+        yield pa.RecordBatch.from_arrays([pa.array(want["name"]), pa.array(ids), pa.array(want["start"]), pa.array(want["whole"]), pa.array(cut, pa.binary())], names=["name", "doc_id", "start", "whole", "bytes"])
 
 
 def scanner(length: int):
@@ -289,56 +351,40 @@ def scanner(length: int):
     return run
 
 
-def window_digests(length: int):
-    """128-bit digests of all windows of hot segments."""
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            out: list[tuple[bytes, int, int]] = []
-            for doc, start, raw in zip(*(batch.column(c).to_pylist() for c in ("doc_id", "start", "bytes"))):
-                out += [(hashlib.blake2b(raw[i : i + length], digest_size=16).digest(), doc, start + i) for i in range(len(raw) - length + 1)]
-            yield pa.RecordBatch.from_arrays([pa.array([x[0] for x in out], pa.binary()), pa.array([x[1] for x in out], pa.int64()), pa.array([x[2] for x in out], pa.int64())], names=["digest", "doc_id", "start"])
-
-    return run
-
-
 def repeated_spans(scratch: Scratch, docs: DataFrame, length: int = 200) -> DataFrame:
     """(doc_id, start, n_bytes): stretches of bytes that lie in some repeated window; they may overlap."""
     texts = docs.select("doc_id", "text")
-    named = texts.mapInArrow(namer(length), SEGMENT_SCHEMA)
-    names = named.groupBy("name").agg(F.count("*").alias("n"), F.max("multi").alias("any")).filter("n > 1 or any > 0")
+    names = texts.mapInArrow(namer(length), NAME_SCHEMA).groupBy("name").agg(F.count("*").alias("n"), F.max("multi").alias("any")).filter("n > 1 or any > 0")
     names = scratch.put(names)
-    total = int(names.agg(F.sum("n")).first()[0] or 0)
-    found = scratch.put(lookup(named, names.drop("any"), "name", "n", max(total, 1)).drop("n"))
+    total = max(1, int(names.agg(F.sum("n")).first()[0] or 0))
+    found = scratch.put(lookup(texts.mapInArrow(segmenter(length), SEGMENT_SCHEMA), names.drop("any"), "name", "n", total).drop("n"))
     scratch.drop(names)
-    kinds = scratch.put(
-        found.groupBy("name", "content", "n_bytes").agg(F.count("*").alias("n"), F.max("multi").alias("multi"), F.min(F.struct("doc_id", "start")).alias("least"))
-        .withColumn("kind", F.xxhash64("name", "content", "n_bytes"))
-    )
-    # segments that occur twice or more are repeats from end to end
-    twice = kinds.filter("n > 1").select("kind", "n")
-    whole = lookup(found.withColumn("kind", F.xxhash64("name", "content", "n_bytes")), twice.dropDuplicates(["kind"]), "kind", "n", max(total, 1)).select("doc_id", "start", "n_bytes")
-    # different segments of one name
-    variety = kinds.groupBy("name").agg(F.count("*").alias("n_kinds"), F.max("multi").alias("some")).filter("n_kinds > 1 or some > 0").drop("some")
-    variety = scratch.put(variety)
-    wanted = lookup(kinds.select("name", "least", "n_bytes", "n", "multi"), variety, "name", "n_kinds", max(total, 1)).filter("n_kinds > 1 or n = 1 and multi > 0")
-    per_doc = wanted.groupBy(F.col("least.doc_id").alias("doc_id")).agg(F.collect_list(F.struct("name", F.col("least.start").alias("start"), "n_bytes", (F.col("n") > 1).alias("whole"), (F.col("n_kinds") > HOT_SEGMENTS).alias("hot"))).alias("want"))
-    per_doc = scratch.put(per_doc)
-    cut = "name long, doc_id long, start long, whole boolean, bytes binary"
-    take = lambda hot: per_doc.select("doc_id", F.filter("want", lambda w: w["hot"] == hot).alias("want")).filter("size(want) > 0")
-    cold = texts.join(take(False), "doc_id").mapInArrow(cutter, cut)
-    parts = [whole, cold.repartition("name").sortWithinPartitions("name").mapInArrow(scanner(length), "doc_id long, start long, n_bytes long")]
-    if variety.filter(F.col("n_kinds") > HOT_SEGMENTS).limit(1).count():
-        windows = texts.join(take(True), "doc_id").mapInArrow(cutter, cut).mapInArrow(window_digests(length), "digest binary, doc_id long, start long")
-        windows = scratch.put(windows)
-        again = windows.groupBy("digest").agg(F.count("*").alias("n")).filter("n > 1")
-        parts.append(lookup(windows, again, "digest", "n", max(total, 1)).select("doc_id", "start", F.lit(length).cast("long").alias("n_bytes")))
-    spans = parts[0]
-    for p in parts[1:]:
-        spans = spans.unionByName(p)
-    out = scratch.put(spans)
-    scratch.drop(found, kinds, variety, per_doc)
-    return out
+    spans, functions = [], 0
+    while True:
+        digest = F.struct("d1", "d2")
+        least = F.min(F.struct("doc_id", "start", "n_bytes", "name", "multi")).alias("least")
+        kinds = scratch.put(found.groupBy("d1", "d2").agg(F.count("*").alias("n"), F.max("whole").alias("whole"), least))
+        # segments that occur twice or more are repeats from end to end
+        twice = kinds.filter("n > 1").select(digest.alias("digest"), "n")
+        spans.append(scratch.put(lookup(found.filter("not whole").select("doc_id", "start", "n_bytes", digest.alias("digest")), twice, "digest", "n", total).select("doc_id", "start", "n_bytes")))
+        scratch.drop(found)
+        # different segments of one name
+        kinds = kinds.select("least.*", (F.col("whole") | (F.col("n") > 1)).alias("whole"))
+        variety = scratch.put(kinds.groupBy("name").agg(F.count("*").alias("n_kinds"), F.max("multi").alias("any")).filter("n_kinds > 1 or any > 0").drop("any"))
+        wanted = lookup(kinds, variety, "name", "n_kinds", total).filter("n_kinds > 1 or multi > 0 and not whole")
+        hot = (F.col("n_kinds") > HOT_SEGMENTS) & F.lit(functions < MOST_NAMES)
+        per_doc = scratch.put(wanted.groupBy("doc_id", hot.alias("hot")).agg(F.collect_list(F.struct("name", "start", "n_bytes", "multi", "whole")).alias("want")))
+        scratch.drop(variety)
+        held = per_doc.filter("not hot").drop("hot")
+        cut = sieved(texts, held, "doc_id").join(held, "doc_id").mapInArrow(cutter, "name long, doc_id long, start long, whole boolean, bytes binary")
+        spans.append(scratch.put(cut.repartition("name").sortWithinPartitions("name").mapInArrow(scanner(length), "doc_id long, start long, n_bytes long")))
+        held = per_doc.filter("hot").drop("hot")
+        if not held.limit(1).count():
+            break
+        functions = max(1, 2 * functions)
+        found = scratch.put(sieved(texts, held, "doc_id").join(held, "doc_id").mapInArrow(resegmenter(length, functions), SEGMENT_SCHEMA))
+        total = max(1, found.count())
+    return reduce(DataFrame.unionByName, spans)
 
 
 def remover(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -373,8 +419,16 @@ def remover(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 REMOVED_SCHEMA = "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string, spans array<struct<start: long, stop: long>>, kept binary"
 
 
+def cut_out(docs: DataFrame, spans: DataFrame) -> DataFrame:
+    """One row per document: sizes, the removed runs (byte offsets in the original), the remaining bytes and their digest.
+    Texts without spans aren't shuffled, as far as the sieve can tell them."""
+    texts = docs.select("doc_id", "text")
+    per_doc = spans.groupBy("doc_id").agg(F.collect_list(F.struct("start", "n_bytes")).alias("spans"))
+    cut = sieved(texts, spans, "doc_id").join(per_doc, "doc_id", "left")
+    rest = sieved(texts, spans, "doc_id", "left_anti").withColumn("spans", F.lit(None).cast("array<struct<start: long, n_bytes: long>>"))
+    return cut.unionByName(rest).mapInArrow(remover, REMOVED_SCHEMA)
+
+
 def remove_repeats(docs: DataFrame, length: int = 200) -> DataFrame:
-    """One row per document: sizes, the removed runs (byte offsets in the original), the remaining bytes and their digest."""
-    scratch = Scratch(docs.sparkSession, "repeats")
-    spans = repeated_spans(scratch, docs, length).groupBy("doc_id").agg(F.collect_list(F.struct("start", "n_bytes")).alias("spans"))
-    return docs.select("doc_id", "text").join(spans, "doc_id", "left").mapInArrow(remover, REMOVED_SCHEMA)
+    """``cut_out`` of all that ``repeated_spans`` finds."""
+    return cut_out(docs, repeated_spans(Scratch(docs.sparkSession, "repeats"), docs, length))

@@ -112,7 +112,7 @@ def test_suffix_array_kernel():
             assert len({text[p : p + n].tobytes() for p in starts}) == 1 and len(starts) > 1
 
 
-@pytest.mark.parametrize("hot", [4096, 1])
+@pytest.mark.parametrize("hot", [4096, 3])
 def test_byte_repeats(spark, docs, monkeypatch, hot):
     monkeypatch.setattr(repeats, "HOT_SEGMENTS", hot)
     strings = [(t or "").encode() for _, t in corpus()]
