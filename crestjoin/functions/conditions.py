@@ -15,7 +15,7 @@ from typing import Any
 from pyspark.sql import Column
 from pyspark.sql import functions as F
 
-from ..model import Condition, named
+from ..model import Condition, Side, Span, equality, named
 
 
 def _at(place: str) -> tuple[str, str, str]:
@@ -34,19 +34,29 @@ def _keep(fn: Callable[..., bool]) -> Callable[..., bool]:
     return lambda *v: all(x is not None for x in v) and fn(*v)
 
 
+def side(place: str, what: str = "", column: Callable[[Column], Column] | None = None, fn: Callable[[Any], Any] | None = None) -> Side:
+    """A column, or a value computed from it; ``what`` names the computation."""
+    alias, own, name = _at(place)
+    if column is None:
+        return Side(alias, name, F.col(name), lambda r: r[name], (alias, own))
+    return Side(alias, f"{what}({name})", column(F.col(name)), lambda r: None if r[name] is None else fn(r[name]))
+
+
 def equal(a: str, b: str, factor: float | None = None) -> Condition:
-    target = _at(b)
-    first = _at(a)[2]
-    return of([a, b], lambda x, y: x == y, _keep(lambda x, y: x == y), target=target[:2], bound=lambda r: r[first], factor=factor, equal=(first, target[2]))
+    return equality(side(a), side(b), factor)
 
 
 def null_safe_equal(a: str, b: str) -> Condition:
     return of([a, b], lambda x, y: x.eqNullSafe(y), lambda x, y: x == y)
 
 
-def same_mod(a: str, b: str, d: int) -> Condition:
+def remainder(place: str, d: int, add: int = 0) -> Side:
+    return side(place, f"{add} mod {d}", lambda x: F.pmod(x + add, F.lit(d)), lambda x: (x + add) % d)
+
+
+def same_mod(a: str, b: str, d: int, add_a: int = 0, add_b: int = 0) -> Condition:
     """Equal remainders: a join attribute of d values, met with probability 1/d."""
-    return of([a, b], lambda x, y: F.pmod(x, F.lit(d)) == F.pmod(y, F.lit(d)), _keep(lambda x, y: x % d == y % d))
+    return equality(remainder(a, d, add_a), remainder(b, d, add_b), 1 / d)
 
 
 def less(a: str, b: str) -> Condition:
@@ -64,15 +74,20 @@ def greater(a: str, b: str) -> Condition:
 below = after = right_of = bigger = greater
 
 
+def _span(a: str, b: str, low: float, high: float, number: Callable[[Column], Column] = lambda x: x) -> Span:
+    (x, _, p), (y, _, q) = _at(a), _at(b)
+    return Span(x, y, number(F.col(p)), number(F.col(q)), low, high)
+
+
 def near(a: str, b: str, distance: float) -> Condition:
     first = _at(a)[2]
-    return of([a, b], lambda x, y: F.abs(x - y) <= distance, _keep(lambda x, y: abs(x - y) <= distance), target=_at(b)[:2], bound=lambda r: (r[first] - distance, r[first] + distance))
+    return of([a, b], lambda x, y: F.abs(x - y) <= distance, _keep(lambda x, y: abs(x - y) <= distance), target=_at(b)[:2], bound=lambda r: (r[first] - distance, r[first] + distance), span=_span(a, b, -distance, distance))
 
 
 def within(a: str, b: str, low: float, high: float) -> Condition:
     """low <= b - a <= high."""
     first = _at(a)[2]
-    return of([a, b], lambda x, y: (y - x).between(low, high), _keep(lambda x, y: low <= y - x <= high), target=_at(b)[:2], bound=lambda r: (r[first] + low, r[first] + high))
+    return of([a, b], lambda x, y: (y - x).between(low, high), _keep(lambda x, y: low <= y - x <= high), target=_at(b)[:2], bound=lambda r: (r[first] + low, r[first] + high), span=_span(a, b, low, high))
 
 
 def within_time(a: str, b: str, seconds: int, least: int = 0) -> Condition:
@@ -84,6 +99,7 @@ def within_time(a: str, b: str, seconds: int, least: int = 0) -> Condition:
         _keep(lambda x, y: timedelta(seconds=least) <= y - x <= timedelta(seconds=seconds)),
         target=_at(b)[:2],
         bound=lambda r: (r[first] + timedelta(seconds=least), r[first] + timedelta(seconds=seconds)),
+        span=_span(a, b, least * 1_000_000, seconds * 1_000_000, lambda x: F.unix_micros(x.cast("timestamp"))),
     )
 
 
@@ -118,7 +134,7 @@ HOST = "^[a-zA-Z]+://([^/?#]+)"
 
 def same_host(a: str, b: str) -> Condition:
     host = lambda x: (m := re.match(HOST, x)) and m[1] or ""
-    return of([a, b], lambda x, y: F.regexp_extract(x, HOST, 1) == F.regexp_extract(y, HOST, 1), _keep(lambda x, y: host(x) == host(y)))
+    return equality(*[side(p, "host", lambda x: F.regexp_extract(x, HOST, 1), host) for p in (a, b)])
 
 
 def shares_item(a: str, b: str) -> Condition:
@@ -132,7 +148,7 @@ def similar(a: str, b: str, least: float) -> Condition:
 
 def json_equal(a: str, b: str, path: str) -> Condition:
     value = lambda x: json.loads(x).get(path)
-    return of([a, b], lambda x, y: F.get_json_object(x, f"$.{path}") == F.get_json_object(y, f"$.{path}"), _keep(lambda x, y: value(x) is not None and value(x) == value(y)))
+    return equality(*[side(p, f"json {path}", lambda x: F.get_json_object(x, f"$.{path}"), value) for p in (a, b)])
 
 
 def all_of(*parts: Condition) -> Condition:

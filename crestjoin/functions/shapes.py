@@ -5,9 +5,11 @@ All map a uniform price onto the shape, keep the order, and have the same SQL te
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from ..operators.places import placed
+
 U = "((l_extendedprice - 900) / 104100)"
 
 
@@ -32,13 +34,11 @@ def whole(expression: str) -> str:
 
 
 def shaped(lines: DataFrame, shape: str, ids: list[str]) -> tuple[DataFrame, Column]:
-    """(rows, score) of a slice of ``lineitem``.  The exponential shape needs each row's rank: a range-partitioned sort
-    would serve at scale; a slice of the tables here is ranked by one window over ids and prices only."""
+    """(rows, score) of a slice of ``lineitem``.  The exponential shape needs each row's rank, by a range-partitioned sort."""
     if shape != "exponential":
         return lines, F.expr(whole(SHAPES[shape]))
-    n = lines.count()
-    place = F.row_number().over(Window.partitionBy(F.lit(0)).orderBy(F.col("l_extendedprice").desc(), *ids)) - 1
-    return lines.withColumn("_place", place).withColumn("_n", F.lit(n)), F.expr(f"CAST(round(1e9 * exp(-_place / {DECAY}e0)) AS BIGINT) + _n - _place")
+    ranked, n = placed(lines, [F.col("l_extendedprice").desc()], [F.col(c) for c in ids])
+    return ranked.withColumnRenamed("place", "_place").withColumn("_n", F.lit(n)), F.expr(f"CAST(round(1e9 * exp(-_place / {DECAY}e0)) AS BIGINT) + _n - _place")
 
 
 def shaped_sql(source: str, shape: str, ids: list[str]) -> tuple[str, str]:

@@ -60,6 +60,29 @@ class RankedInput:
         return [F.col(self.score).desc(), *[F.col(c).asc() for c in self.ids]]
 
 
+@dataclass(frozen=True)
+class Side:
+    """One side of an equality: a value computed from one input, named by ``key`` so that equal sides can be told."""
+
+    alias: str
+    key: str
+    column: Column
+    fn: Callable[[dict], Any]
+    place: tuple[str, str] | None = None
+
+
+@dataclass(frozen=True)
+class Span:
+    """low <= b - a <= high for two numbers, each computed from one input: what a join can bin by."""
+
+    a: str
+    b: str
+    at_a: Column
+    at_b: Column
+    low: int
+    high: int
+
+
 @dataclass(frozen=True)
 class Condition:
     """A Boolean condition over rows of the given aliases.
@@ -67,7 +90,8 @@ class Condition:
     ``column`` is its Spark form over joined rows; ``fn`` takes a dict from ``alias__column`` to value and is used by
     the search kernel.  ``target``, if set, is the (alias, column) that an index can serve once the other aliases are
     bound; ``bound`` then gives, from such a dict, the wanted value or the (low, high) range.  ``factor`` is the share of
-    the target's rows that a fetch is expected to return, if the caller knows it.
+    the target's rows that a fetch is expected to return, if the caller knows it.  ``sides`` are those of an equality:
+    equalities are transitive, so ``closed`` can add the pairs that follow, marked ``implied``.  ``span`` is set for a range.
     """
 
     aliases: frozenset
@@ -77,6 +101,9 @@ class Condition:
     bound: Callable[[dict], Any] | None = None
     factor: float | None = None
     equal: tuple[str, str] | None = None
+    sides: tuple[Side, Side] | None = None
+    implied: bool = False
+    span: Span | None = None
 
     def reversed(self) -> Condition | None:
         """An equality with its sides exchanged as target and bound."""
@@ -86,6 +113,54 @@ class Condition:
         return Condition(self.aliases, self.column, self.fn, (a.split("__")[0], a.split("__", 1)[1]), lambda r: r[b], self.factor, (b, a))
 
 
+def equality(a: Side, b: Side, factor: float | None = None, implied: bool = False) -> Condition:
+    """Equal values on both sides; as in SQL a null is equal to nothing."""
+
+    left, right = a.fn, b.fn  # Columns must not travel to tasks with the scalar form
+
+    def holds(r: dict) -> bool:
+        x = left(r)
+        return x is not None and x == right(r)
+
+    plain = (named(*a.place), named(*b.place)) if a.place and b.place else None
+    return Condition(frozenset((a.alias, b.alias)), a.column == b.column, holds, b.place if plain else None, a.fn if plain else None, factor, plain, (a, b), implied)
+
+
+class Groups:
+    """Disjoint groups of names."""
+
+    def __init__(self) -> None:
+        self.parent: dict[Any, Any] = {}
+
+    def find(self, x: Any) -> Any:
+        while (up := self.parent.get(x, x)) != x:
+            x = up
+        return x
+
+    def unite(self, x: Any, y: Any) -> bool:
+        """False if they were together already."""
+        x, y = self.find(x), self.find(y)
+        self.parent[x] = y
+        return x != y
+
+
+def closed(theta: Sequence[Condition]) -> list[Condition]:
+    """The conditions with every equality between two inputs that follows from the given ones."""
+    groups, sides, have = Groups(), {}, set()
+    for c in theta:
+        if c.sides:
+            groups.unite(*[s.key for s in c.sides])
+            sides |= {s.key: s for s in c.sides}
+            have.add(frozenset(s.key for s in c.sides))
+    out = list(theta)
+    names = list(sides)
+    for i, x in enumerate(names):
+        for y in names[i + 1 :]:
+            if sides[x].alias != sides[y].alias and frozenset((x, y)) not in have and groups.find(x) == groups.find(y):
+                out.append(equality(sides[x], sides[y], implied=True))
+    return out
+
+
 @dataclass
 class RankedNode:
     """A ranked join of inputs or of other nodes; its rows are ordered by the merged score and can be joined again."""
@@ -121,9 +196,13 @@ class RankedNode:
     def ids(self) -> list[str]:
         return [c for leaf in self.leaves for c in leaf.ids]
 
+    def stated(self) -> list[Condition]:
+        """The conditions of this node and of all nodes below, as they were given."""
+        return [*self.theta, *[c for child in self.children if isinstance(child, RankedNode) for c in child.stated()]]
+
     def conditions(self) -> list[Condition]:
-        """Those of this node and of all nodes below."""
-        return [*self.theta, *[c for child in self.children if isinstance(child, RankedNode) for c in child.conditions()]]
+        """``stated`` and the equalities that follow from them."""
+        return closed(self.stated())
 
     def merged(self) -> Column:
         """The score of joined leaf rows, through all levels."""
@@ -154,7 +233,7 @@ def flatten(node: RankedNode) -> RankedNode:
                 check(c)
 
     check(node)
-    return RankedNode(node.name, node.leaves, node.conditions(), weighted_sum(weights(node, 1)))
+    return RankedNode(node.name, node.leaves, node.stated(), weighted_sum(weights(node, 1)))
 
 
 def balanced(name: str, inputs: Sequence[Any], theta: Callable[[list[str], list[str]], list[Condition]], merge: Callable[[int], Merge]) -> RankedNode:

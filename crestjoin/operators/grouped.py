@@ -15,6 +15,7 @@ from pyspark.sql import functions as F
 
 from ..model import RankedNode, flatten
 from ..sources.bands import Cursor
+from ..sources.scratch import materialised
 from .joins import filtered, local_rows
 from .kernel import Search
 
@@ -54,7 +55,7 @@ def grouped(node: RankedNode, k: int, by: dict[str, list[str]], batch: int = 256
     if any(isinstance(c, RankedNode) for c in node.children):
         node = flatten(node)
     frames = filtered(node)
-    tops = group_tops(node, frames, by)
+    tops = materialised(group_tops(node, frames, by), "tops")
     names = tops.columns[:-1]
     spark = tops.sparkSession
     leaves = [_Leaf(x.name, x.score, x.ids) for x in node.leaves]

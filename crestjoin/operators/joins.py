@@ -12,7 +12,7 @@ from functools import reduce
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from ..model import Condition, RankedInput, RankedNode
+from ..model import Condition, Groups, RankedInput, RankedNode
 from ..sources.scratch import materialised
 
 
@@ -34,7 +34,7 @@ def join_order(leaves: Sequence[RankedInput], theta: Sequence[Condition]) -> lis
 
         def rank(leaf: RankedInput) -> tuple:
             due = [c for c in theta if leaf.name in c.aliases and len(c.aliases) > 1 and c.aliases <= have | {leaf.name}]
-            return (not any(c.equal for c in due), not due)
+            return (not any(c.sides for c in due), not due)
 
         best = min(rest, key=rank) if out else rest[0]
         out.append(best)
@@ -42,16 +42,38 @@ def join_order(leaves: Sequence[RankedInput], theta: Sequence[Condition]) -> lis
     return out
 
 
+def due_now(theta: Sequence[Condition], before: set[str], name: str, known: Groups) -> list[Condition]:
+    """The conditions that fall due when an input joins, without equalities that follow from those applied already."""
+    due = [c for c in theta if name in c.aliases and len(c.aliases) > 1 and c.aliases <= before | {name}]
+    return [c for c in sorted(due, key=lambda c: c.implied) if not c.sides or known.unite(*[s.key for s in c.sides])]
+
+
+def join_on(left: DataFrame, right: DataFrame, name: str, due: Sequence[Condition]) -> DataFrame:
+    """left and right where all conditions hold.  With a range but no equality the range's bins are joined, since the
+    engine would compare all pairs otherwise."""
+    if not due:
+        return left.crossJoin(right)
+    on = reduce(lambda a, b: a & b, [c.column for c in due])
+    span = next((c.span for c in due if c.span and c.aliases == {c.span.a, c.span.b}), None)
+    if span is None or any(c.sides for c in due):
+        return left.join(right, on)
+    width = max(1, span.high - span.low)
+    first = F.floor((span.at_a + F.lit(span.low)) / F.lit(width))
+    bins = (F.explode(F.array(first, first + 1)), F.floor(span.at_b / F.lit(width)))
+    of_right = bins[0] if name == span.a else bins[1]
+    of_left = bins[1] if name == span.a else bins[0]
+    return left.withColumn("_bin", of_left).join(right.withColumn("_bin", of_right), "_bin").filter(on).drop("_bin")
+
+
 def joined(node: RankedNode, frames: dict[str, DataFrame]) -> DataFrame:
     """All valid combinations of the given leaf rows."""
-    theta = [c for c in node.conditions() if len(c.aliases) > 1]
+    theta = node.conditions()
     done: set[str] = set()
+    known = Groups()
     out: DataFrame | None = None
     for leaf in join_order(node.leaves, theta):
-        done_before, done = done, done | {leaf.name}
-        due = [c for c in theta if c.aliases <= done and not c.aliases <= done_before]
-        on = reduce(lambda a, b: a & b, [c.column for c in due]) if due else None
-        out = frames[leaf.name] if out is None else (out.join(frames[leaf.name], on) if on is not None else out.crossJoin(frames[leaf.name]))
+        out = frames[leaf.name] if out is None else join_on(out, frames[leaf.name], leaf.name, due_now(theta, done, leaf.name, known))
+        done.add(leaf.name)
     return out
 
 
@@ -166,8 +188,8 @@ def capped_join(node: RankedNode, frames: dict[str, DataFrame], k: int, attribut
     if attributes is None or any(isinstance(c, RankedNode) for c in node.children):
         return joined(node, frames)
     weights = dict(zip([c.name for c in node.children], node.children))
-    theta = [c for c in node.conditions() if len(c.aliases) > 1]
-    out, names = None, []
+    theta = node.conditions()
+    out, names, known = None, [], Groups()
     leaves = join_order(node.leaves, theta)
     for leaf in leaves:
         own = frames[leaf.name]
@@ -178,10 +200,8 @@ def capped_join(node: RankedNode, frames: dict[str, DataFrame], k: int, attribut
         if out is None:
             out, names = own, [leaf.name]
             continue
-        have = {*names, leaf.name}
-        due = [c for c in theta if c.aliases <= have and not c.aliases <= set(names)]
+        out = join_on(out, own, leaf.name, due_now(theta, set(names), leaf.name, known))
         names.append(leaf.name)
-        out = out.join(own, reduce(lambda a, b: a & b, [c.column for c in due])) if due else out.crossJoin(own)
         if len(names) < len(leaves) and node.merge.name == "weighted_sum":
             part = reduce(lambda a, b: a + b, [F.col(weights[n].score) * F.lit(node.merge.weights[[c.name for c in node.children].index(n)]) for n in names])
             ids = [F.col(c).asc() for x in node.leaves if x.name in names for c in x.ids]

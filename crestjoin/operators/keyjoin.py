@@ -1,6 +1,8 @@
 """Joins on one unique key, the special case that was solved first: with lookups, by sorted access alone, and balanced.
 
-All inputs must be unique on ``key``; this is checked by a count.  Rows come in bands; lookups by key are batched.
+All inputs must be unique on ``key``; this is checked by a count.  Rows come in bands; lookups by key are batched.  Keys
+that were seen in part are kept only while they could still reach the k best: bounds fall and the k-th score rises, so a
+key that is dropped never matters again.
 """
 
 from __future__ import annotations
@@ -10,6 +12,7 @@ from pyspark.sql import functions as F
 
 from ..model import RankedNode
 from ..sources.bands import Cursor, KeyIndex, PlainBands
+from ..sources.scratch import path
 from .joins import local_rows
 from .kernel import Measures
 
@@ -28,15 +31,16 @@ class _Scan:
         self.depth = 0
         self.seen: dict = {}  # key value -> {leaf: row}
 
-    def advance(self, n: int) -> bool:
-        """Reads n more rows of each input; False at the end of all."""
+    def advance(self, n: int, done=()) -> bool:
+        """Reads n more rows of each input, but for keys that were answered; False at the end of all."""
         any_row = False
         for name, c in self.cursors.items():
             for at in range(self.depth, self.depth + n):
                 if (r := c.row(at)) is None:
                     break
                 any_row = True
-                self.seen.setdefault(r[2][f"{name}__{self.key}"], {})[name] = r
+                if (value := r[2][f"{name}__{self.key}"]) not in done:
+                    self.seen.setdefault(value, {})[name] = r
         self.depth += n
         return any_row
 
@@ -50,15 +54,10 @@ class _Scan:
         return self.node.merged_scalar({n: r[0] for n, r in rows.items()}), tuple(x for leaf in self.node.leaves for x in rows[leaf.name][1])
 
 
-def _best(scan: _Scan, k: int) -> list[tuple]:
-    full = [scan.answer(r) for r in scan.seen.values() if len(r) == len(scan.cursors)]
-    return sorted(full, key=lambda a: (-a[0], a[1]))[:k]
-
-
-def _look_up(scan: _Scan, indexes: dict[str, KeyIndex], counts: dict[str, int], asked: set) -> None:
+def _look_up(scan: _Scan, indexes: dict[str, KeyIndex], counts: dict[str, int]) -> None:
+    """Completes every key that is held; what has no partner somewhere goes."""
     for name, index in indexes.items():
-        missing = [v for v, rows in scan.seen.items() if name not in rows and (v, name) not in asked]
-        asked |= {(v, name) for v in missing}
+        missing = [v for v, rows in scan.seen.items() if name not in rows]
         if missing:
             got = index.fetch(missing)
             counts[index.column] = counts.get(index.column, 0) + len(got)
@@ -70,32 +69,42 @@ def _look_up(scan: _Scan, indexes: dict[str, KeyIndex], counts: dict[str, int],
 def _run(node: RankedNode, key: str, k: int, batch: int, every: int | None) -> tuple[DataFrame, Measures]:
     check_unique(node, key)
     scan = _Scan(node, key, batch)
-    indexes = {leaf.name: KeyIndex(leaf, key) for leaf in node.leaves} if every else {}
+    indexes = {leaf.name: KeyIndex.build(leaf, key, path(leaf.frame.sparkSession, "index")) for leaf in node.leaves} if every else {}
     counts: dict[str, int] = {}
-    asked: set = set()
-    turn = 0
-    while scan.advance(batch):
+    best: list[tuple] = []
+    done: set = set()
+    peak = turn = 0
+    over = not k
+
+    def settle(looked_up: bool) -> None:
+        nonlocal best
+        for value in [v for v, rows in scan.seen.items() if len(rows) == len(scan.cursors)]:
+            best.append(scan.answer(scan.seen.pop(value)))
+            done.add(value)
+        if looked_up:
+            done.update(scan.seen)  # keys without a partner in some input
+            scan.seen.clear()
+        best = sorted(best, key=lambda a: (-a[0], a[1]))[:k]
+
+    while not over and scan.advance(batch, done if every else ()):
         turn += 1
-        if every and turn % every == 0:
-            _look_up(scan, indexes, counts, asked)
-        best = _best(scan, k)
+        peak = max(peak, len(scan.seen))
+        ask = bool(every) and turn % every == 0
+        if ask:
+            _look_up(scan, indexes, counts)
+        settle(ask)
         last, ended = scan.last(), scan.ended()
-        if len(best) == k and k:
-            kth = best[-1][0]
-            # unseen keys reach at most the merged last scores; keys seen in part, their own scores with the rest's last
-            reach = [] if len(ended) == len(last) else [node.merged_scalar(last)]
-            for value, rows in scan.seen.items():
-                lacking = set(last) - set(rows)
-                if lacking and not lacking & ended and not any((value, n) in asked for n in lacking):
-                    reach.append(node.merged_scalar({n: rows[n][0] if n in rows else last[n] for n in last}))
-            if all(kth > r for r in reach):
-                break
-    else:
-        if every:
-            _look_up(scan, indexes, counts, asked)
-    answers = _best(scan, k)
-    spark = node.leaves[0].frame.sparkSession
-    return local_rows(spark, node, answers), Measures({n: c.read for n, c in scan.cursors.items()}, counts, len(scan.seen), turn)
+        kth = best[-1][0] if len(best) == k else None
+        # unseen keys reach at most the merged last scores; keys seen in part, their own scores with the rest's last
+        for value, rows in list(scan.seen.items()):
+            lacking = set(last) - set(rows)
+            if lacking & ended or (kth is not None and kth > node.merged_scalar({n: rows[n][0] if n in rows else last[n] for n in last})):
+                del scan.seen[value]
+        over = kth is not None and not scan.seen and (len(ended) == len(last) or kth > node.merged_scalar(last))
+    if every and not over:
+        _look_up(scan, indexes, counts)
+        settle(True)
+    return local_rows(node.leaves[0].frame.sparkSession, node, best), Measures({n: c.read for n, c in scan.cursors.items()}, counts, peak, turn)
 
 
 def key_threshold(node: RankedNode, key: str, k: int, batch: int = 64) -> tuple[DataFrame, Measures]:

@@ -3,7 +3,7 @@
 Each round deepens every open input by one band, joins what is new with all prefixes (term i takes the new rows of input
 i, the grown prefixes before it and the old ones after it, so no combination appears twice), keeps the k best and
 compares the k-th score with the best that any unread row could still reach.  An input whose own bound can't reach the
-k-th score is frozen.  Only prefixes travel; whatever lies below them is represented by one number per input.
+k-th score is frozen.  Only prefixes are joined, as tables; whatever lies below them is represented by one number per input.
 
 ``bound='corner'`` takes the inputs' bare tops; ``bound='feasible'`` takes, for every set of unread inputs, the best
 valid partial combination of the other prefixes, which is tighter when top rows don't join each other.
@@ -11,6 +11,7 @@ valid partial combination of the other prefixes, which is tighter when top rows
 
 from __future__ import annotations
 
+from concurrent.futures import ThreadPoolExecutor
 from dataclasses import dataclass, field
 from functools import reduce
 from itertools import combinations
@@ -20,37 +21,45 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..model import RankedInput, RankedNode
-from ..sources.bands import PlainBands
-from .joins import capped_join, filtered, join_then_sort, joined, local_rows
+from ..sources.scratch import materialised
+from .joins import capped_join, filtered, joined, local_rows
+from .places import PlacedTable
 
 
 class Prefix:
-    """The rows of one leaf read so far, in two DataFrames: old and new ones of this round."""
-
-    def __init__(self, leaf: RankedInput, frame: DataFrame, bands: Any = None):
-        self.leaf, self.spark = leaf, frame.sparkSession
-        source = object.__new__(RankedInput)
-        source.__dict__ = leaf.__dict__ | {"frame": frame}
-        self.bands = bands or PlainBands(source)
-        self.schema = frame.schema
-        self.rows: list[tuple] = []
-        self.old_count = 0
+    """The rows of one leaf read so far, always as tables: old and new ones of this round.
+
+    The first band is a top-k scan.  A query that needs more gets the leaf laid out once in score order; from then on a
+    prefix is a range of places, which row-group statistics cut out of the layout.  ``layout`` gives one that is there already.  Only counts and the last row's score come to the driver."""
+
+    def __init__(self, leaf: RankedInput, frame: DataFrame, layout: PlacedTable | None = None):
+        self.leaf, self.source, self.table = leaf, frame, layout
+        self.band: DataFrame | None = None
+        self.count = self.old_count = 0
         self.first: Any = None
         self.last: Any = None
-        self.frozen = False
+        self.exhausted = self.frozen = False
 
     def deepen(self, n: int) -> None:
-        self.old_count = len(self.rows)
-        if self.frozen or self.bands.done:
+        self.old_count = self.count
+        if self.frozen or self.exhausted:
+            return
+        if self.table is None and not self.count:
+            self.band = materialised(self.source.orderBy(*self.leaf.order()).limit(n), "band")
+            self.count, self.first, self.last = self.band.agg(F.count("*"), F.max(self.leaf.score), F.min(self.leaf.score)).first()
+            self.exhausted = self.count < n
             return
-        got = self.bands.take(n)
-        at = self.schema.names.index(self.leaf.score)
-        self.rows += [tuple(r[c] for c in self.schema.names) for r in got]
-        if self.rows:
-            self.first, self.last = self.rows[0][at], self.rows[-1][at]
+        if self.table is None:
+            self.table = PlacedTable.write(self.leaf, self.source)
+        self.count = min(self.count + n, self.table.rows)
+        self.exhausted = self.count >= self.table.rows
+        if self.count:
+            self.first, self.last = self.table.score_at(0) if self.first is None else self.first, self.table.score_at(self.count - 1)
 
     def frame(self, low: int, high: int) -> DataFrame:
-        return self.spark.createDataFrame(self.rows[low:high], self.schema)
+        if self.table is None:
+            return self.band if high > low else self.source.limit(0)
+        return self.table.read(low, high)
 
     @property
     def old(self) -> DataFrame:
@@ -58,15 +67,11 @@ class Prefix:
 
     @property
     def new(self) -> DataFrame:
-        return self.frame(self.old_count, len(self.rows))
+        return self.frame(self.old_count, self.count)
 
     @property
     def all(self) -> DataFrame:
-        return self.frame(0, len(self.rows))
-
-    @property
-    def exhausted(self) -> bool:
-        return self.bands.done
+        return self.frame(0, self.count)
 
 
 @dataclass
@@ -87,7 +92,7 @@ def frontier(node: RankedNode, prefixes: dict[str, Prefix], how: str) -> dict[st
     """Per leaf with unread rows, the best score of a combination that uses one of them."""
     tops = {n: p.first for n, p in prefixes.items()}
     out: dict[str, float] = {}
-    if any(t is None for t in tops.values()):
+    if any(t is None for t in tops.values()):  # an input is empty
         return out
     open_ = [n for n, p in prefixes.items() if not p.exhausted]
     if how == "corner":
@@ -111,27 +116,28 @@ def frontier(node: RankedNode, prefixes: dict[str, Prefix], how: str) -> dict[st
     return out
 
 
-def rounds(node: RankedNode, k: int, step: int = 64, growth: float = 4.0, bound: str = "corner", tie: str = "total", freeze: bool = True, epsilon: float | None = None, bands: dict[str, Any] | None = None, most_rows: int = 1 << 17) -> tuple[DataFrame, Progress]:
+def rounds(node: RankedNode, k: int, step: int = 64, growth: float = 4.0, bound: str = "corner", tie: str = "total", freeze: bool = True, epsilon: float | None = None, layouts: dict[str, PlacedTable] | None = None) -> tuple[DataFrame, Progress]:
     """The k best combinations as (rank, score, ids), and what it took.
 
-    A query whose answer lies so deep that a prefix outgrows ``most_rows`` is finished by one ordinary plan instead."""
+    With ``growth`` over 1 the rounds are logarithmic in the depth, so even a query that must read everything joins
+    little more than one ordinary plan does."""
     if k < 0:
         raise ValueError("k must not be negative")
     frames = filtered(node)
     spark = next(iter(frames.values())).sparkSession
-    prefixes = {leaf.name: Prefix(leaf, frames[leaf.name], (bands or {}).get(leaf.name)) for leaf in node.leaves}
+    prefixes = {leaf.name: Prefix(leaf, frames[leaf.name], (layouts or {}).get(leaf.name)) for leaf in node.leaves}
     progress = Progress()
     best: list[tuple] = []
     size = step
     while k:
-        for p in prefixes.values():
-            p.deepen(int(size))
+        with ThreadPoolExecutor(len(prefixes)) as pool:  # jobs of different inputs run side by side
+            list(pool.map(lambda p: p.deepen(int(size)), prefixes.values()))
         terms = []
         for i, leaf in enumerate(node.leaves):
-            if len(prefixes[leaf.name].rows) == prefixes[leaf.name].old_count:
+            if prefixes[leaf.name].count == prefixes[leaf.name].old_count:
                 continue
             part = {x.name: prefixes[x.name].new if j == i else prefixes[x.name].all if j < i else prefixes[x.name].old for j, x in enumerate(node.leaves)}
-            if all(len(prefixes[x.name].rows) if j <= i else prefixes[x.name].old_count for j, x in enumerate(node.leaves)):
+            if all(prefixes[x.name].count if j <= i else prefixes[x.name].old_count for j, x in enumerate(node.leaves)):
                 terms.append(capped_join(node, part, k).withColumn("score", node.merged()).select("score", *node.ids))
         if terms:
             found = reduce(DataFrame.unionByName, terms)
@@ -143,7 +149,7 @@ def rounds(node: RankedNode, k: int, step: int = 64, growth: float = 4.0, bound:
         edge = frontier(node, prefixes, bound)
         upper = max(edge.values(), default=None)
         kth = best[-1][0] if len(best) == k else None
-        progress.trace.append({"round": progress.rounds, "scanned": sum(len(p.rows) for p in prefixes.values()), "lower": kth, "upper": upper})
+        progress.trace.append({"round": progress.rounds, "scanned": sum(p.count for p in prefixes.values()), "lower": kth, "upper": upper})
         if upper is None:
             break
         if kth is not None:
@@ -152,10 +158,8 @@ def rounds(node: RankedNode, k: int, step: int = 64, growth: float = 4.0, bound:
             if freeze:
                 for n, value in edge.items():
                     prefixes[n].frozen = value < kth
-        if max(len(p.rows) for p in prefixes.values()) > most_rows:
-            return join_then_sort(node, k), progress
         size *= growth
-    progress.sorted = {n: len(p.rows) for n, p in prefixes.items()}
+    progress.sorted = {n: p.count for n, p in prefixes.items()}
     progress.retained_rows = progress.scanned + len(best)
     return local_rows(spark, node, best), progress
 

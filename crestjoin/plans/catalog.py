@@ -11,6 +11,7 @@ from ..engine import Engine
 from ..model import flatten
 from ..operators import accuracy, joins
 from ..operators.kernel import POLICIES, Search
+from ..sources import scratch
 from ..sources.bands import KeyIndex
 from ..streaming import events
 from . import experiments, surrounding
@@ -45,7 +46,7 @@ def indexed(name: str, w: W.Workload, places: list[tuple[str, str]], k: int, bud
         leaves = {x.name: x for x in node.leaves}
         indexes: dict[str, list[KeyIndex]] = {}
         for alias, column in places:
-            indexes.setdefault(alias, []).append(KeyIndex(leaves[alias], column))
+            indexes.setdefault(alias, []).append(KeyIndex.build(leaves[alias], column, scratch.path(spark, "index")))
         return Engine(spark).topk(node, k, "indexed", indexes=indexes, budget=budget, step=step, order=order).df
 
     register(name, query, w.sql(k))
@@ -79,12 +80,12 @@ for _w, _key in ((W.key_part(), "p_partkey"), (W.key_customer(), "c_custkey"), (
 by_method("key_gradient_part", W.key_part(), "best_first", k=3, order="expected_drop")
 
 # -- access by condition
-indexed("pa_order_line", W.order_line(True), [("l", "l_orderkey")], 3, "credit")
-indexed("pa_unique", W.key_part(), [("r", "p_partkey"), ("p", "p_partkey")], 3, "always")
-indexed("pa_time_near", W.view_purchase(False, 3600), [("p", "ts")], 5, "always")
-indexed("pa_deep", W.order_line(), [("l", "l_orderkey")], 5, "credit", step=64)
-indexed("pa_layers", W.layers(), [("b", "l_orderkey")], 2, "credit")
-indexed("pa_fixed", W.order_line(), [("l", "l_orderkey")], 5, 50)
+indexed("pa_order_line", W.order_line(True), [("l", "l_orderkey")], 30, "credit")
+indexed("pa_unique", W.key_part(), [("r", "p_partkey"), ("p", "p_partkey")], 30, "always")
+indexed("pa_time_near", W.view_purchase(False, 3600), [("p", "ts")], 30, "always")
+indexed("pa_deep", W.order_line(), [("l", "l_orderkey")], 30, "credit", step=64)
+indexed("pa_layers", W.layers(), [("b", "l_orderkey")], 30, "credit")
+indexed("pa_fixed", W.order_line(), [("l", "l_orderkey")], 30, 50)
 
 # -- the simulated queries
 for _d in (1, 2, 3, 5, 10, 20, 30):
@@ -138,25 +139,32 @@ register("order_ablation", order_ablation, "SELECT * FROM (VALUES " + ", ".join(
 
 
 # -- approximation
-def _guarantee(w: W.Workload, shape: str | None, epsilon: float, rule: str, use_index: bool):
+def _guarantee(w: W.Workload, epsilon: float, use_index: bool):
+    """What was promised, against the exact answers, whose scores are in the result so that SQL vouches for them."""
+
     def query(spark: SparkSession, sf_dir: str) -> DataFrame:
         node = w.build(spark, sf_dir)
-        options = {"indexes": {x.name: [KeyIndex(x, x.id[0])] for x in node.leaves[1:]}} if use_index else {}
-        got, reached = Search(node, step=32, **options).approximate(10, epsilon, rule)
+        options = {"indexes": {x.name: [KeyIndex.build(x, x.id[0], scratch.path(spark, "index"))] for x in node.leaves[1:]}} if use_index else {}
+        search = Search(node, step=32, **options)
+        got, reached = search.approximate(10, epsilon)
         found = {a[1] for a in got}
-        exact = [(r["score"], tuple(r[c] for c in node.ids)) for r in joins.sweep(node, 20).collect()]
+        exact = [(r["score"], tuple(r[c] for c in node.ids)) for r in joins.class_cap(node, 20).collect()]
         left_out = max((s for s, i in exact if i not in found), default=0)
         least = min((a[0] for a in got), default=0)
-        return spark.createDataFrame([(len(got), bool(left_out <= (1 + epsilon) * least), bool(reached <= epsilon))], "n int, within boolean, reached boolean")
+        row = (len(got), bool(left_out <= (1 + epsilon) * least), bool(reached <= epsilon and search.measures().epsilon == reached), exact[9][0], sum(s for s, _ in exact))
+        return spark.createDataFrame([row], "n int, within boolean, reached boolean, exact_tenth long, exact_twenty long")
 
     return query
 
 
-HOLDS = "SELECT CAST(10 AS INTEGER) AS n, true AS within, true AS reached"
+def _guarantee_sql(w: W.Workload) -> str:
+    return f"SELECT CAST(10 AS INTEGER) AS n, true AS within, true AS reached, CAST(max(CASE WHEN rank = 10 THEN score END) AS BIGINT) AS exact_tenth, CAST(sum(score) AS BIGINT) AS exact_twenty FROM ({w.sql(20)}) t"
+
+
 for _e in (0, 5, 20):
-    register(f"eps_guarantee_{_e}", _guarantee(W.turns(), None, _e / 100, "sound", False), HOLDS)
-register("eps_zero_slices", _guarantee(W.slices(), "share_1", 0.0, "sound", False), HOLDS)
-register("eps_pa_guarantee", _guarantee(W.vectors("key"), None, 0.05, "sound", True), HOLDS)
+    register(f"eps_guarantee_{_e}", _guarantee(W.turns(), _e / 100, False), _guarantee_sql(W.turns()))
+register("eps_zero_slices", _guarantee(W.slices(), 0.0, False), _guarantee_sql(W.slices()))
+register("eps_pa_guarantee", _guarantee(W.vectors("key"), 0.05, True), _guarantee_sql(W.vectors("key")))
 
 
 def eps_zero(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -194,14 +202,37 @@ def greedy_overlap(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 register("greedy_overlap", greedy_overlap, None)
 
+
+# -- how deep the lock-step scan goes, which SQL can work out from the ranks
+def _lockstep_cost(w: W.Workload, batch: int):
+    def query(spark: SparkSession, sf_dir: str) -> DataFrame:
+        progress = Engine(spark).topk(w.build(spark, sf_dir), 30, "lockstep", batch=batch).measures
+        return spark.createDataFrame([(progress.rounds, progress.scanned)], "rounds int, scanned long")
+
+    return query
+
+
+register("lockstep_cost_turns", _lockstep_cost(W.turns(), 256), W.lockstep_sql(W.turns(), 30, 256))
+register("lockstep_cost_key_customer", _lockstep_cost(W.key_customer(), 512), W.lockstep_sql(W.key_customer(), 30, 512))
+
+
+# -- every merge function and the rest of the condition library
+for _m in W.MERGES:
+    for _how in ("best_first", "join_then_sort"):
+        by_method(f"merge_{_m}_{_how}", W.merged_turns(_m), _how)
+for _c, _w in W.CONDITIONS.items():
+    by_method(f"theta_{_c}", _w, "join_then_sort")
+    by_method(f"theta_{_c}_rounds", _w, "rounds", step=256, growth=8)
+
 # -- cost tables (means over seeded queries)
-register("cost_by_probability", lambda spark, sf: experiments.by_probability(spark, sf, 3), None)
-register("cost_by_tree", lambda spark, sf: experiments.by_tree(spark, sf, 3, (2, 3, 4, 5)), None)
-register("cost_by_outputs", lambda spark, sf: experiments.by_outputs(spark, sf, 3), None)
-register("greedy_recall", lambda spark, sf: experiments.greedy(spark, sf, 3), None)
-register("deep_step_sweep", lambda spark, sf: experiments.by_step(spark, sf, 3), None)
-register("cost_by_policy", lambda spark, sf: experiments.by_policy(spark, sf, 3), None)
-register("eps_rule_compare", lambda spark, sf: experiments.by_epsilon(spark, sf, (0.0, 0.05, 0.5), 10, 2), None)
+register("cost_by_probability", lambda spark, sf: experiments.by_probability(spark, sf, ds=tuple(range(1, 31))), None)
+register("cost_by_tree", experiments.by_tree, None)
+register("cost_by_outputs", experiments.by_outputs, None)
+register("cost_by_size", experiments.by_size, None)
+register("greedy_recall", experiments.greedy, None)
+register("deep_step_sweep", experiments.by_step, None)
+register("cost_by_policy", experiments.by_policy, None)
+register("eps_rule_compare", experiments.by_epsilon, None)
 
 # -- streaming and the operators around
 for _name, (_query, _sql) in events.QUERIES.items():

@@ -9,6 +9,7 @@ from collections.abc import Iterator
 from typing import Any
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 from ..model import RankedInput, RankedNode
 from ..operators.kernel import POLICIES, Search
@@ -46,6 +47,7 @@ class Bench:
     def __init__(self, spark: SparkSession, sf_dir: str):
         self.spark, self.sf_dir = spark, sf_dir
         self.shared: dict[tuple, SharedBands] = {}
+        self.sizes: dict[tuple, int] = {}
 
     def search(self, w: W.Workload, shape: str, **options: Any) -> Search:
         node = self.nodes(w, shape)
@@ -89,10 +91,47 @@ def by_tree(spark: SparkSession, sf_dir: str, seeds: int = 10, ms: tuple = (2, 3
 
 def by_outputs(spark: SparkSession, sf_dir: str, seeds: int = 10, ks: tuple = (1, 5, 10, 20, 30, 50, 100)) -> DataFrame:
     b = Bench(spark, sf_dir)
-    rows = [(shape, k, *b.mean(seeds, _sliced(shape), k)) for shape in SHAPES for k in ks]
+    rows = []
+    for shape in SHAPES:
+        at = {k: [0.0, 0.0] for k in sorted(ks)}
+        for seed in range(seeds):
+            run, have = b.search(*_sliced(shape)(seed)), 0
+            for k, sums in at.items():  # going on from one k to the next is the same as starting anew
+                run.take(k - have)
+                have, m = k, run.measures()
+                sums[0] += m.scanned / seeds
+                sums[1] += m.queue_peak / seeds
+        rows += [(shape, k, *sums) for k, sums in at.items()]
     return spark.createDataFrame(rows, "shape string, k int, scanned double, queue_peak double")
 
 
+def by_size(spark: SparkSession, sf_dir: str, seeds: int = 10, shares: tuple = (1, 10, 100), k: int = 30) -> DataFrame:
+    """Accesses and queue size against the size of the database: the hundredth, the tenth and the whole of each slice."""
+    b = Bench(spark, sf_dir)
+    rows = []
+    for share in shares:
+        scanned = peak = size = 0.0
+        for seed in range(seeds):
+            w, s = _sliced()(seed)
+            node = w.build(spark, sf_dir)
+            cursors = {}
+            for leaf in node.leaves:
+                key = (leaf.name, s, share)
+                if key not in b.shared:
+                    part = object.__new__(RankedInput)
+                    part.__dict__ = leaf.__dict__ | {"frame": leaf.frame.filter(F.pmod(F.xxhash64(*leaf.ids), F.lit(100)) < share)}
+                    b.shared[key] = SharedBands(part)
+                    b.sizes[key] = part.frame.count()
+                size += b.sizes[key] / seeds
+                cursors[leaf.name] = Cursor(b.shared[key].view(), leaf.name, leaf.score, leaf.ids)
+            run = Search(node, cursors)
+            run.take(k)
+            scanned += run.measures().scanned / seeds
+            peak += run.measures().queue_peak / seeds
+        rows.append((share, round(size), scanned, peak))
+    return spark.createDataFrame(rows, "percent int, n_rows long, scanned double, queue_peak double")
+
+
 def greedy(spark: SparkSession, sf_dir: str, seeds: int = 10, ks: tuple = (1, 5, 10, 20, 30, 50, 100), shape: str = "share_1") -> DataFrame:
     """Recall, accesses and space of the first-k method, relative to the exact search (per cent)."""
     b = Bench(spark, sf_dir)
@@ -125,22 +164,23 @@ def by_policy(spark: SparkSession, sf_dir: str, seeds: int = 10) -> DataFrame:
     return spark.createDataFrame(rows, "policy string, lookahead boolean, scanned double, queue_peak double")
 
 
-def by_epsilon(spark: SparkSession, sf_dir: str, epsilons: tuple = (0.0, 0.01, 0.05, 0.1, 0.5), k: int = 30, seeds: int = 3) -> DataFrame:
+def by_epsilon(spark: SparkSession, sf_dir: str, epsilons: tuple = (0.0, 0.01, 0.05, 0.1, 0.5), k: int = 30, seeds: int = 10) -> DataFrame:
     """Accesses, recall and the error reached, for both readings of the upper bound."""
     b = Bench(spark, sf_dir)
     rows = []
     for rule in ("sound", "kth_entry"):
         for e in epsilons:
-            scanned = recall = 0.0
+            scanned = recall = reached = 0.0
             for seed in range(seeds):
                 w, s = _sliced()(seed)
                 run = b.search(w, s, step=16)
                 got, _ = run.approximate(k, e, rule)
+                reached = max(reached, run.measures().epsilon)
                 truth = b.search(w, s).take(k)
                 scanned += run.measures().scanned / seeds
                 recall += 100 * len({a[1] for a in got} & {a[1] for a in truth}) / k / seeds
-            rows.append((rule, e, scanned, recall))
-    return spark.createDataFrame(rows, "rule string, epsilon double, scanned double, recall double")
+            rows.append((rule, e, reached, scanned, recall))
+    return spark.createDataFrame(rows, "rule string, epsilon double, reached double, scanned double, recall double")
 
 
 def anytime_trace(spark: SparkSession, sf_dir: str, k: int = 30) -> Iterator[dict]:

@@ -15,6 +15,7 @@ from ..functions import shapes
 from ..model import RankedInput, RankedNode
 from ..operators import binning
 from ..operators.joins import best, filtered, joined
+from ..operators.places import placed
 from ..sources import scratch
 from ..sources.bands import BandedTable, KeyIndex, RankedBands, write_bands
 from . import workloads as W
@@ -181,8 +182,8 @@ RETAIL = cents("p_retailprice")
 
 @entry(f"SELECT p_partkey, CAST(row_number() OVER (ORDER BY {RETAIL} DESC, p_partkey) AS INTEGER) AS n, CAST(rank() OVER (ORDER BY {RETAIL} DESC) AS INTEGER) AS r, CAST(dense_rank() OVER (ORDER BY {RETAIL} DESC) AS INTEGER) AS d FROM part")
 def rank_three_ways(spark, sf):
-    by = Window.partitionBy(F.lit(0)).orderBy(F.expr(RETAIL).desc())
-    return table(spark, sf, "part").select("p_partkey", F.row_number().over(Window.partitionBy(F.lit(0)).orderBy(F.expr(RETAIL).desc(), "p_partkey")).alias("n"), F.rank().over(by).alias("r"), F.dense_rank().over(by).alias("d"))
+    rows, _ = placed(table(spark, sf, "part").select("p_partkey", F.expr(RETAIL).alias("price")), [F.col("price").desc()], [F.col("p_partkey")])
+    return rows.select("p_partkey", *[(F.col(c) + 1).cast("int").alias(x) for c, x in (("place", "n"), ("first", "r"), ("dense", "d"))])
 
 
 TOP100 = f"(SELECT {ORDER}, {PRICE} AS price FROM {L1} ORDER BY price DESC, {ORDER} LIMIT 100)"
@@ -206,20 +207,26 @@ def running_frontier(spark, sf):
 
 @entry("SELECT event_id, CAST(count(*) OVER (PARTITION BY event_type ORDER BY epoch_us(ts) RANGE BETWEEN 3600000000 PRECEDING AND CURRENT ROW) AS BIGINT) AS n FROM events")
 def near_count(spark, sf):
-    w = Window.partitionBy("event_type").orderBy("us").rangeBetween(-3_600_000_000, 0)
-    return table(spark, sf, "events").withColumn("us", binning.micros("ts")).select("event_id", F.count("*").over(w).alias("n"))
+    # an hour's events of one kind and those of the hour before: no window grows with the table
+    hour = F.floor(F.col("us") / 3_600_000_000)
+    e = table(spark, sf, "events").select("event_id", "event_type", binning.micros("ts").alias("us"))
+    both = e.withColumn("hour", F.explode(F.array(hour, hour + 1)))
+    w = Window.partitionBy("event_type", "hour").orderBy("us").rangeBetween(-3_600_000_000, 0)
+    return both.withColumn("n", F.count("*").over(w)).filter(F.col("hour") == hour).select("event_id", "n")
 
 
 @entry(f"SELECT bucket, CAST(count(*) AS BIGINT) AS n, min(score) AS low, max(score) AS high FROM (SELECT CAST(ntile(20) OVER (ORDER BY {TOTAL} DESC, o_orderkey) AS INTEGER) AS bucket, {TOTAL} AS score FROM orders) t GROUP BY bucket")
 def ntile_hist(spark, sf):
-    w = Window.partitionBy(F.lit(0)).orderBy(F.expr(TOTAL).desc(), "o_orderkey")
-    return table(spark, sf, "orders").select(F.ntile(20).over(w).alias("bucket"), F.expr(TOTAL).alias("score")).groupBy("bucket").agg(F.count("*").alias("n"), F.min("score").alias("low"), F.max("score").alias("high"))
+    rows, n = placed(table(spark, sf, "orders").select("o_orderkey", F.expr(TOTAL).alias("score")), [F.col("score").desc()], [F.col("o_orderkey")])
+    small, wide = n // 20, n % 20  # the first n % 20 buckets have a row more
+    bucket = F.expr(f"case when place < {wide * (small + 1)} then place div {small + 1} else {wide} + (place - {wide * (small + 1)}) div {max(1, small)} end + 1")
+    return rows.select(bucket.cast("int").alias("bucket"), "score").groupBy("bucket").agg(F.count("*").alias("n"), F.min("score").alias("low"), F.max("score").alias("high"))
 
 
 @entry(f"SELECT p_partkey, round(percent_rank() OVER (ORDER BY {RETAIL} DESC), 6) AS share FROM part")
 def pct_rank(spark, sf):
-    w = Window.partitionBy(F.lit(0)).orderBy(F.expr(RETAIL).desc())
-    return table(spark, sf, "part").select("p_partkey", F.round(F.percent_rank().over(w), 6).alias("share"))
+    rows, n = placed(table(spark, sf, "part").select("p_partkey", F.expr(RETAIL).alias("price")), [F.col("price").desc()])
+    return rows.select("p_partkey", F.round(F.col("first") / max(1, n - 1), 6).alias("share"))
 
 
 # ------------------------------------------------------------------------------------------------- sets and paging

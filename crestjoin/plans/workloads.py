@@ -5,6 +5,7 @@ from __future__ import annotations
 import random
 from collections.abc import Callable
 from dataclasses import dataclass
+from functools import lru_cache
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -73,6 +74,23 @@ class Workload:
     sql: Callable[[int], str]
     k: int
     by: dict | None = None
+    #: (parts, where, weights) of two-input workloads, for SQL that needs more than the answers
+    pieces: tuple | None = None
+
+
+def lockstep_sql(w: Workload, k: int, batch: int) -> str:
+    """(rounds, rows read) of two inputs read at an equal pace: the first multiple of the batch at which the k-th best
+    combination among the rows read beats every combination that uses an unread row, or at which all is read."""
+    (a, b), where, (wa, wb) = w.pieces
+    rows = lambda p: f"(SELECT *, {p.score} AS score, row_number() OVER (ORDER BY {p.score} DESC, {', '.join(p.ids)}) AS place FROM {p.rows} r)"
+    return f"""
+WITH ra AS {rows(a)}, rb AS {rows(b)}, pairs AS (SELECT greatest({a.alias}.place, {b.alias}.place) AS depth, {wa} * {a.alias}.score + {wb} * {b.alias}.score AS score FROM ra {a.alias}, rb {b.alias} WHERE {where}
+), sizes AS (SELECT (SELECT count(*) FROM ra) AS na, (SELECT count(*) FROM rb) AS nb
+), turns AS (SELECT i AS turn, least(i * {batch}, na) AS da, least(i * {batch}, nb) AS db, i * {batch} > na AS ea, i * {batch} > nb AS eb FROM sizes, LATERAL (SELECT unnest(range(1, CAST(greatest(na, nb) // {batch} + 3 AS BIGINT))) AS i) x
+), edges AS (SELECT t.*, greatest(CASE WHEN ea THEN NULL ELSE {wa} * x.score + {wb} * tb.score END, CASE WHEN eb THEN NULL ELSE {wa} * ta.score + {wb} * y.score END) AS upper
+  FROM turns t JOIN ra x ON x.place = t.da JOIN rb y ON y.place = t.db JOIN ra ta ON ta.place = 1 JOIN rb tb ON tb.place = 1
+), found AS (SELECT e.turn, e.da, e.db, e.upper, (SELECT count(*) FROM pairs p WHERE p.depth <= e.turn * {batch} AND p.score > e.upper) AS beaten FROM edges e)
+SELECT CAST(turn AS INTEGER) AS rounds, CAST(da + db AS BIGINT) AS scanned FROM found WHERE upper IS NULL OR beaten >= {k} ORDER BY turn LIMIT 1"""
 
 
 def _rock(spark: SparkSession, sf_dir: str, alias: str, flag: str) -> RankedInput:
@@ -152,7 +170,83 @@ def turns(k: int = 30) -> Workload:
         return RankedNode("turns", [leaf(spark, sf_dir, "u", "user"), leaf(spark, sf_dir, "s", "assistant")], [C.equal("u.conv_id", "s.conv_id"), C.within("u.turn", "s.turn", 1, 1)], M.weighted_sum([700, 300]))
 
     parts = [Part(x, f"(SELECT * FROM conversations WHERE role = '{r}')", "CAST(length(text) AS BIGINT)", ("conv_id", "turn")) for x, r in (("u", "user"), ("s", "assistant"))]
-    return Workload("turns", build, lambda k: topk_sql(parts, "u.conv_id = s.conv_id AND s.turn - u.turn = 1", "700 * u.score + 300 * s.score", k), k, {"u": ["u__conv_id"], "s": ["s__conv_id"]})
+    return Workload("turns", build, lambda k: topk_sql(parts, "u.conv_id = s.conv_id AND s.turn - u.turn = 1", "700 * u.score + 300 * s.score", k), k, {"u": ["u__conv_id"], "s": ["s__conv_id"]}, (tuple(parts), "u.conv_id = s.conv_id AND s.turn - u.turn = 1", (700, 300)))
+
+
+#: By name, a merge of two inputs and its SQL over scores x and y.
+MERGES = {
+    "weighted_mean": (lambda: M.weighted_mean([3, 1]), "{x} * CAST(0.75 AS DOUBLE) + {y} * CAST(0.25 AS DOUBLE)"),
+    "total": (lambda: M.total(2), "{x} + {y}"),
+    "minimum": (M.minimum, "least({x}, {y})"),
+    "maximum": (M.maximum, "greatest({x}, {y})"),
+    "product": (M.product, "{x} * {y}"),
+    "geometric_mean": (lambda: M.geometric_mean([1, 3]), "pow({x}, CAST(0.25 AS DOUBLE)) * pow({y}, CAST(0.75 AS DOUBLE))"),
+    "power_mean": (lambda: M.power_mean(2, [1, 1]), "pow(pow({x}, 2) * CAST(0.5 AS DOUBLE) + pow({y}, 2) * CAST(0.5 AS DOUBLE), CAST(0.5 AS DOUBLE))"),
+    "custom": (lambda: M.custom(2, lambda c: c[0] * 2 + F.least(c[0], c[1]), lambda v: v[0] * 2 + min(v)), "2 * {x} + least({x}, {y})"),
+}
+
+
+def merged_turns(merge: str, k: int = 30) -> Workload:
+    """The turns of a conversation under another merge; scores are compared as whole millionths."""
+    make, text = MERGES[merge]
+
+    def build(spark: SparkSession, sf_dir: str) -> RankedNode:
+        node = turns().build(spark, sf_dir)
+        made = make()
+        whole = M.Merge(made.name, lambda c: F.round(made.column(c) * 1_000_000).cast("long"), lambda v: round(made.scalar(v) * 1_000_000))
+        return RankedNode("turns", node.children, node.theta, whole)
+
+    parts, where, _ = turns().pieces
+    score = f"CAST(round(({text.format(x='u.score', y='s.score')}) * 1000000) AS BIGINT)"
+    return Workload(f"merge_{merge}", build, lambda k: topk_sql(list(parts), where, score, k), k)
+
+
+def _pairs(name: str, table_name: str, score: str, ids: tuple, columns: tuple, theta: Callable[[], list], where: str, only: str = "true") -> Workload:
+    """Two roles over one table, joined under a condition of the library."""
+
+    def build(spark: SparkSession, sf_dir: str) -> RankedNode:
+        rows = table(spark, sf_dir, table_name).filter(only)
+        return RankedNode(name, [RankedInput(x, rows, F.expr(score), list(ids), list(columns)) for x in "ab"], theta(), M.weighted_sum([700, 300]))
+
+    parts = [Part(x, f"(SELECT * FROM {table_name} WHERE {only})", score, ids) for x in "ab"]
+    return Workload(name, build, lambda k: topk_sql(parts, where, "700 * a.score + 300 * b.score", k), 30)
+
+
+_SUPPLIER = ("supplier", cents("s_acctbal") + " + 100000", ("s_suppkey",), ("s_nationkey",))
+_LESS = "a.s_suppkey < b.s_suppkey"
+
+
+def _suppliers(name: str, theta: Callable[[], list], where: str) -> Workload:
+    return _pairs(name, *_SUPPLIER, lambda: [*theta(), C.less("a.s_suppkey", "b.s_suppkey")], f"{where} AND {_LESS}")
+
+
+CONDITIONS = {
+    "null_safe_equal": _suppliers("nse", lambda: [C.null_safe_equal("a.s_nationkey", "b.s_nationkey")], "a.s_nationkey IS NOT DISTINCT FROM b.s_nationkey"),
+    "inside_box": _suppliers("box", lambda: [C.inside_box("a.s_nationkey", 3, 9), C.equal("a.s_nationkey", "b.s_nationkey")], "a.s_nationkey BETWEEN 3 AND 9 AND a.s_nationkey = b.s_nationkey"),
+    "near": _suppliers("near", lambda: [C.near("a.s_nationkey", "b.s_nationkey", 1)], "abs(a.s_nationkey - b.s_nationkey) <= 1"),
+    "overlaps": _suppliers("laps", lambda: [C.overlaps("a.s_nationkey", "a.s_suppkey", "b.s_nationkey", "b.s_suppkey"), C.equal("a.s_nationkey", "b.s_nationkey")], "a.s_nationkey <= b.s_suppkey AND b.s_nationkey <= a.s_suppkey AND a.s_nationkey = b.s_nationkey"),
+    "any_of": _suppliers("any", lambda: [C.any_of(C.same_mod("a.s_nationkey", "b.s_nationkey", 7), C.near("a.s_suppkey", "b.s_suppkey", 2))], "(a.s_nationkey % 7 = b.s_nationkey % 7 OR abs(a.s_suppkey - b.s_suppkey) <= 2)"),
+    "all_of": _suppliers("all", lambda: [C.all_of(C.same_mod("a.s_nationkey", "b.s_nationkey", 7), C.less("a.s_nationkey", "b.s_nationkey"))], "a.s_nationkey % 7 = b.s_nationkey % 7 AND a.s_nationkey < b.s_nationkey"),
+    "negate": _suppliers("not", lambda: [C.negate(C.equal("a.s_nationkey", "b.s_nationkey")), C.same_mod("a.s_nationkey", "b.s_nationkey", 5)], "NOT (a.s_nationkey = b.s_nationkey) AND a.s_nationkey % 5 = b.s_nationkey % 5"),
+    "udp": _suppliers("udp", lambda: [C.udp(lambda x, y: (x * y) % 11 == 3, ["a.s_nationkey", "b.s_nationkey"]), C.same_mod("a.s_nationkey", "b.s_nationkey", 2)], "(a.s_nationkey * b.s_nationkey) % 11 = 3 AND a.s_nationkey % 2 = b.s_nationkey % 2"),
+    "like": _pairs("like", "pages", "CAST(length(html) AS BIGINT)", ("page_id",), ("url",), lambda: [C.like("a.url", "http%/en/%"), C.same_host("a.url", "b.url")], f"a.url LIKE 'http%/en/%' AND regexp_extract(a.url, '{C.HOST}', 1) = regexp_extract(b.url, '{C.HOST}', 1)"),
+    "regex_match": _pairs("regex", "pages", "CAST(length(html) AS BIGINT)", ("page_id",), ("url",), lambda: [C.regex_match("a.url", "[0-9]$"), C.same_host("a.url", "b.url")], f"regexp_matches(a.url, '[0-9]$') AND regexp_extract(a.url, '{C.HOST}', 1) = regexp_extract(b.url, '{C.HOST}', 1)"),
+    "similar": _pairs("similar", "embeddings", "CAST(1000 + label AS BIGINT)", ("vec_id",), ("embedding", "label"), lambda: [C.similar("a.embedding", "b.embedding", 0.25), C.equal("a.label", "b.label"), C.less("a.vec_id", "b.vec_id")], "list_sum(list_transform(range(1, 65), lambda i: CAST(a.embedding[i] AS DOUBLE) * CAST(b.embedding[i] AS DOUBLE))) >= 0.25 AND a.label = b.label AND a.vec_id < b.vec_id", "vec_id < 400"),
+}
+
+
+def shares_item(k: int = 30) -> Workload:
+    """Two documents whose first words have one in common, as arrays."""
+
+    def build(spark: SparkSession, sf_dir: str) -> RankedNode:
+        docs = table(spark, sf_dir, "documents").filter("lang = 'fr'").withColumn("words", F.slice(F.split("text", " "), 1, 2))
+        return RankedNode("items", [RankedInput(x, docs, "n_chars", "doc_id", ["words"]) for x in "ab"], [C.shares_item("a.words", "b.words"), C.less("a.doc_id", "b.doc_id")], M.weighted_sum([700, 300]))
+
+    parts = [Part(x, "(SELECT doc_id, n_chars, list_slice(string_split(text, ' '), 1, 2) AS words FROM documents WHERE lang = 'fr')", "n_chars", ("doc_id",)) for x in "ab"]
+    return Workload("shares_item", build, lambda k: topk_sql(parts, "list_has_any(a.words, b.words) AND a.doc_id < b.doc_id", "700 * a.score + 300 * b.score", k), k)
+
+
+CONDITIONS["shares_item"] = shares_item()
 
 
 def _events(spark: SparkSession, sf_dir: str, alias: str, kind: str, columns: tuple = ("ts", "user_id", "props")) -> RankedInput:
@@ -208,7 +302,7 @@ def key_customer(k: int = 30) -> Workload:
         return RankedNode("customers", inputs, [C.equal("c.c_custkey", "o.c_custkey")], M.weighted_sum([300, 1]))
 
     parts = [Part("c", "customer", cents("c_acctbal") + " + 100000", ("c_custkey",)), Part("o", f"(SELECT o_custkey AS c_custkey, CAST(sum({cents('o_totalprice')}) AS BIGINT) AS spent FROM orders GROUP BY o_custkey)", "spent", ("c_custkey",))]
-    return Workload("key_customer", build, lambda k: topk_sql(parts, "c.c_custkey = o.c_custkey", "300 * c.score + o.score", k), k, {x: [f"{x}__c_custkey"] for x in "co"})
+    return Workload("key_customer", build, lambda k: topk_sql(parts, "c.c_custkey = o.c_custkey", "300 * c.score + o.score", k), k, {x: [f"{x}__c_custkey"] for x in "co"}, (tuple(parts), "c.c_custkey = o.c_custkey", (300, 1)))
 
 
 def similarity(probe: list[float]):
@@ -329,6 +423,7 @@ def alloc(k: int = 30) -> Workload:
 
 
 # ---------------------------------------------------------------------------------- slices with an attribute of d values
+@lru_cache(maxsize=64)
 def slice_input(spark: SparkSession, sf_dir: str, i: int, shape: str, columns: tuple = ("l_partkey",)) -> RankedInput:
     rows, score = shapes.shaped(table(spark, sf_dir, "lineitem").filter(F.col("l_linenumber") == i), shape, LINE)
     return RankedInput(f"s{i}", rows, score, LINE, columns)
@@ -357,12 +452,9 @@ def slices(m: int = 3, d: int = 2, regime: str = "random", shape: str = "share_1
     names = [f"s{i}" for i in range(1, m + 1)]
     off = offsets or (0,) * m
     weights = weights_for(regime, m, seed)
-    value = lambda n: f"pmod({n}__{key} + {off[int(n[1:]) - 1]}, {d})"
 
     def agree(a: str, b: str):
-        x, y = off[int(a[1:]) - 1], off[int(b[1:]) - 1]
-        c = C.of([f"{a}.{key}", f"{b}.{key}"], lambda p, q: F.pmod(p + x, F.lit(d)) == F.pmod(q + y, F.lit(d)), lambda p, q: (p + x) % d == (q + y) % d)
-        return type(c)(c.aliases, c.column, c.fn, equal=(f"{a}__{key}", f"{b}__{key}") if False else None)
+        return C.same_mod(f"{a}.{key}", f"{b}.{key}", d, off[int(a[1:]) - 1], off[int(b[1:]) - 1])
 
     def fresh(left: list[str], right: list[str]):
         if len(left) == 1 and len(right) == 1:

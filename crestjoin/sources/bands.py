@@ -6,6 +6,7 @@ a manifest names each band's row count and score range.  A reader that wants the
 
 from __future__ import annotations
 
+from bisect import bisect_left, bisect_right
 from collections.abc import Iterator
 from typing import Any
 
@@ -196,7 +197,6 @@ class KeyIndex:
                 self.edges = self.frame.agg(F.percentile_approx(F.unix_micros(F.col(self.column).cast("timestamp")) if "timestamp" in dict(self.frame.dtypes)[self.column] else F.col(self.column), F.array(*[F.lit(i / 100) for i in range(101)]), 10_000)).first()[0]
             except Exception:
                 raise ValueError(f"no histogram for {self.column}") from None
-        from bisect import bisect_left, bisect_right
         from datetime import datetime, timezone
 
         low, high = (x.replace(tzinfo=timezone.utc).timestamp() * 1e6 if isinstance(x, datetime) else x for x in wish)
@@ -204,15 +204,18 @@ class KeyIndex:
         return n * max(1, inside) / 101
 
     def prefetch(self, wishes: set[Any]) -> None:
-        """One job for a batch of equalities that are likely to be asked for; rows count only when a state uses them."""
+        """One job for a batch of wishes that are likely to come; rows count only when a state uses them."""
         missing = [w for w in wishes if w not in self.cache]
+        if not missing:
+            return
+        rows = sorted(self._rows(missing), key=lambda r: r[self.column])
+        keys = [r[self.column] for r in rows]
         for w in missing:
-            self.cache[w] = []
-        for r in self._rows(missing) if missing else ():
-            self.cache[r[self.column]].append(r)
+            low, high = w if isinstance(w, tuple) else (w, w)
+            self.cache[w] = rows[bisect_left(keys, low) : bisect_right(keys, high)]
 
     def fetch(self, wishes: list[Any]) -> list[dict]:
-        if len(wishes) == 1 and not isinstance(wishes[0], tuple) and wishes[0] in self.cache:
+        if len(wishes) == 1 and wishes[0] in self.cache:
             return self.cache[wishes[0]]
         return self._rows(wishes)
 
