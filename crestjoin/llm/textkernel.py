@@ -51,7 +51,11 @@ def mix(x: np.ndarray) -> np.ndarray:
 _CODE = mix(np.arange(1, 257, dtype=np.uint64) * MULT)
 _LOWER = np.arange(256)
 _LOWER[65:91] += 32
-_CODE_LOWER = _CODE[_LOWER]
+_LOWER8 = _LOWER.astype(np.uint8)
+#: A random number for each byte at each of the first PLACES places of a word; later places compute theirs.
+PLACES = 48
+_COUNT = np.arange(1 << 18, dtype=np.int32)
+_AT = mix((np.arange(PLACES, dtype=np.uint64)[:, None] << np.uint64(8)) * MULT + mix(np.arange(1, 257, dtype=np.uint64))[None, :])
 _powers: dict[int, np.ndarray] = {}
 
 
@@ -119,13 +123,33 @@ class Words:
         #: of each document, the index of its first word; one more at the end
         self.first = np.searchsorted(self.start, offsets)
 
-    def hashes(self, lower: bool = False) -> np.ndarray:
-        n = len(self.data)
-        if not n:
-            return np.zeros(0, np.uint64)
-        sums = np.zeros(n + 1, np.uint64)
-        np.cumsum((_CODE_LOWER if lower else _CODE)[self.data] * powers(MULT, n), out=sums[1:])
-        return mix((sums[self.end] - sums[self.start]) * powers(INVERSE, n)[self.start] + (self.end - self.start).astype(np.uint64))
+    def hashes(self, lower: bool = False, block: int = 1 << 17) -> np.ndarray:
+        """A sum of independent numbers, one for each byte and its place in the word: no algebra that a text could
+        exploit by accident, as with polynomials modulo a power of two.  Words are taken in blocks of bounded size."""
+        out = np.zeros(len(self.start), np.uint64)
+        size = self.end - self.start
+        ends = np.cumsum(size)
+        first = 0
+        while first < len(out):
+            before = ends[first - 1] if first else 0
+            last = max(first + 1, int(np.searchsorted(ends, before + block, "right")))
+            n, opens = size[first:last], ends[first:last] - size[first:last] - before
+            total = int(ends[last - 1] - before)
+            place = _COUNT[:total] if total <= len(_COUNT) else np.arange(total, dtype=np.int32)
+            place = place - np.repeat(opens.astype(np.int32), n)
+            part = self.data[self.start[first] : self.end[last - 1]]
+            code = part[self.solid[self.start[first] : self.end[last - 1]]]
+            if lower:
+                code = _LOWER8[code]
+            if int(n.max()) <= PLACES:
+                place <<= 8
+                place |= code
+                value = _AT.ravel().take(place)
+            else:
+                value = np.where(place < PLACES, _AT.ravel()[np.minimum(place, PLACES - 1) * 256 + code.astype(np.int32)], mix(((place.astype(np.uint64) << np.uint64(8)) + code) * MULT))
+            out[first:last] = mix(np.add.reduceat(value, opens) + n.astype(np.uint64))
+            first = last
+        return out
 
 
 def grams(hashes: np.ndarray, width: int) -> np.ndarray:

@@ -216,7 +216,7 @@ def test_language_model(spark, docs):
     assert by[5].bits_per_byte < 8
 
 
-def test_gate_weights_are_fitted_and_short_texts_refined(spark):
+def test_gate_weights_are_fitted(spark, monkeypatch):
     # short texts in which every third word follows from the word before
     rnd, rows = random.Random(3), []
     for i in range(400):
@@ -225,13 +225,97 @@ def test_gate_weights_are_fitted_and_short_texts_refined(spark):
             a = rnd.randrange(60)
             words += [f"a{a}", f"b{a}", f"c{rnd.randrange(60)}"]
         rows.append((i, " ".join(words)))
-    texts = spark.createDataFrame(rows, "doc_id long, text string")
-    held = [r.bits_per_byte for r in mixing_lm.score(texts.repartition(3)).collect() if r.held_out]
-    assert np.mean(held) < 1.285  # 1.306 with weights set by hand and steps of 1,024 bits
-    # the order and the number of tasks change the fit by little
-    again = [r.bits_per_byte for r in mixing_lm.score(texts.repartition(1)).collect() if r.held_out]
-    assert np.mean(again) == pytest.approx(np.mean(held), rel=0.01)
-    assert mixing_lm.BLOCK <= 15 * 10  # about ten words at most
+    texts = spark.createDataFrame(rows, "doc_id long, text string").repartition(3)
+    held = [r for r in mixing_lm.score(texts).collect() if r.held_out]
+    assert sum(r.score for r in held) > 0.8 * sum(r.base_score for r in held)  # a third of the words are certain
+    line = np.tile(np.linspace(-mixing_lm.REACH, mixing_lm.REACH, mixing_lm.STEPS, dtype=np.float32), (mixing_lm.GATES, 1))
+    monkeypatch.setattr(mixing_lm, "fitted_weights", lambda *_: (mixing_lm.first_weights(), line))
+    by_hand = [r.score for r in mixing_lm.score(texts).collect() if r.held_out]
+    assert sum(r.score for r in held) > sum(by_hand)
+    assert mixing_lm.BLOCK <= 64
+
+
+def language_model(texts):
+    """The parts of a model, counted on the driver."""
+    import pickle
+
+    import pyarrow as pa
+    import zstandard
+
+    class Sent:
+        def __init__(self, value):
+            self.value = pickle.dumps(value)
+
+    batch = pa.RecordBatch.from_arrays([pa.array(range(len(texts)), pa.int64()), pa.array(texts, pa.string())], names=["doc_id", "text"])
+    rows = [r for b in mixing_lm.count_words(iter([batch])) for r in b.to_pylist()]
+    words, pairs, byte_counts = Counter(), {}, np.zeros(257, np.int64)
+    for r in rows:
+        if r["kind"] == 0:
+            words[r["key"] % 2**64] += r["n"]
+        elif r["kind"] == 1:
+            byte_counts[r["key"]] += r["n"]
+        else:
+            pairs.setdefault(r["key"] % 2**64, Counter())[r["next"] % 2**32] += r["n"]
+    hot = {k: n for k, n in words.items() if n > 1}
+    codes = mixing_lm.Codes(np.array(list(hot), np.uint64), np.array(list(hot.values())), len(texts), sum(words.values()) - sum(hot.values()), byte_counts, 12)
+    guesses = [np.zeros(1 << 14, t) for t in (np.uint8, np.uint32, np.uint8, np.uint8)]
+    for key, follows in pairs.items():
+        top, n = follows.most_common(1)[0]
+        for part, value in zip(guesses, ((key >> 8) & 255, top, min(255, n), min(255, sum(follows.values())))):
+            part[key >> 50] = value
+    codes.guesses = tuple(guesses)
+    tables = [np.zeros(n, np.float32) for n in codes.tables()]
+    for b in mixing_lm.count_bits(Sent(codes))(iter([batch])):
+        for r in b.to_pylist():
+            part = np.frombuffer(zstandard.ZstdDecompressor().decompress(r["packed"]), np.int32)
+            tables[r["tab"]][r["chunk"] : r["chunk"] + len(part)] += part
+    rng = np.random.default_rng(1)
+    curve = np.linspace(-mixing_lm.REACH, mixing_lm.REACH, mixing_lm.STEPS) + rng.normal(0, 0.2, (mixing_lm.GATES, mixing_lm.STEPS))
+    return batch, (codes, [mixing_lm.log_odds(t[0::2], t[1::2]) for t in tables], mixing_lm.first_weights(), curve.astype(np.float32))
+
+
+def scalar_score(model, tokens):
+    """The score of a single text, one decision after the other."""
+    codes, tables, first, curve = model
+    _, bit, *slots = (x.tolist() for x in tokens.expand(np.arange(len(tokens.token))))
+    before, blocks, done = 0, [], 0
+    for n in tokens.bits.tolist():
+        blocks += [before // mixing_lm.BLOCK] * n
+        before += n
+    moved, pending, out = np.zeros((3, 3)), np.zeros((3, 3)), 0.0
+    for i, one in enumerate(bit):
+        if i and blocks[i] != blocks[i - 1]:
+            moved, pending = moved + pending, np.zeros((3, 3))
+        x = np.array([float(t[0][s[i]]) for t, s in zip(tables, slots)])
+        near, far, kind = int(tables[1][1][slots[1][i]]), int(tables[2][1][slots[2][i]]), int(codes.kind[slots[0][i]])
+        gate = kind * 64 + near * 8 + far
+        odds = float(np.clip((first[gate] + moved[kind]) @ x, -14, 14))
+        way = 1 if one else -1
+        pending[kind] += mixing_lm.RATE * way / (1 + math.exp(way * odds)) * x
+        if abs(odds) < mixing_lm.REACH:
+            place = (odds + mixing_lm.REACH) / (2 * mixing_lm.REACH) * (mixing_lm.STEPS - 1)
+            low = int(place)
+            high = min(low + 1, mixing_lm.STEPS - 1)
+            odds = 0.5 * odds + 0.5 * (curve[gate][low] * (1 - (place - low)) + curve[gate][high] * (place - low))
+        out -= math.log10(1 + math.exp(-way * odds))
+        done += 1
+    return out, done
+
+
+@pytest.mark.parametrize("chunk", [1 << 19, 700])
+def test_scores_equal_one_decision_after_the_other(monkeypatch, chunk):
+    import pyarrow as pa
+
+    monkeypatch.setattr(mixing_lm, "CHUNK_BITS", chunk)
+    texts = [t for _, t in corpus() if t is None or len(t) < 3000] + ["z" * 700 + " " + prose(1, 30)]
+    batch, model = language_model(texts)
+    words, _, tokens = mixing_lm.batch_tokens(model[0], batch, False)
+    got = mixing_lm.mixed_scores(model, tokens, len(texts))
+    assert (tokens.right == 1).any() and (tokens.right == 0).any() and tokens.escaped.any()
+    for i in range(len(texts)):
+        alone = pa.RecordBatch.from_arrays([batch.column("doc_id").slice(i, 1), batch.column("text").slice(i, 1)], names=["doc_id", "text"])
+        want, n = scalar_score(model, mixing_lm.batch_tokens(model[0], alone, False)[2])
+        assert got[i] == pytest.approx(want, rel=2e-3) and n == tokens.bits[tokens.doc == i].sum()
 
 
 def test_huffman_and_mixing_are_a_distribution():
