@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import gc
 import tempfile
 import uuid
 
@@ -14,6 +15,9 @@ HOT_PARTS = 2000
 SIEVE = 1 << 20
 
 
+#: Bytes of a table from which it is worth while to have its jobs' shuffle files removed at once.
+LARGE = 8 << 20
+
 #: Rows of an Arrow batch: texts are long, and a batch is held by the JVM and by its Python worker at once.
 BATCH_ROWS = 1000
 
@@ -38,7 +42,6 @@ class Scratch:
 
     def __init__(self, spark: SparkSession, what: str):
         self.spark, self.top = spark, f"{shared_folder(spark)}/{what}-{uuid.uuid4().hex}"
-        self.paths: dict[int, str] = {}
         self.made = 0
 
     def put(self, df: DataFrame) -> DataFrame:
@@ -46,8 +49,12 @@ class Scratch:
         self.made += 1
         df.write.option("compression", "zstd").parquet(path)
         out = self.spark.read.schema(df.schema).parquet(path)
-        self.paths[id(out)] = path
         out._crest_scratch = path
+        at = self.spark._jvm.org.apache.hadoop.fs.Path(path)
+        if at.getFileSystem(self.spark._jsc.hadoopConfiguration()).getContentSummary(at).getLength() > LARGE:
+            # the table stands for its plan: let the cleaner remove the shuffle files of the jobs that made it
+            gc.collect()
+            self.spark._jvm.System.gc()
         return out
 
     def drop(self, *frames: DataFrame) -> None:
