@@ -29,14 +29,19 @@ ROUNDS = 8
 FIRST_DAY, DAYS = "1900-01-01", 73_049
 
 
+def keyed(key: str, *parts: Column) -> Column:
+    """A round function that tells nothing without the key: 60 bits of a SHA-256 digest of the key and the parts."""
+    return F.conv(F.substring(F.sha2(F.concat_ws("|", F.lit(key), *[p.cast("string") for p in parts]), 256), 1, 15), 16, 10).cast("long")
+
+
 def feistel(left: Column, right: Column, a: str, b: str, key: str) -> Column:
     """Struct (l, r): l below a and r below b, permuted by ROUNDS keyed rounds."""
     start = F.struct(left.cast("long").alias("l"), right.cast("long").alias("r"))
     return F.reduce(
         F.sequence(F.lit(0), F.lit(ROUNDS - 1)),
         start,
-        lambda s, i: F.when(i % 2 == 0, F.struct(F.pmod(s["l"] + F.pmod(F.xxhash64(F.lit(key), i, s["r"]), F.expr(a)), F.expr(a)).alias("l"), s["r"].alias("r"))).otherwise(
-            F.struct(s["l"].alias("l"), F.pmod(s["r"] + F.pmod(F.xxhash64(F.lit(key), i, s["l"]), F.expr(b)), F.expr(b)).alias("r"))
+        lambda s, i: F.when(i % 2 == 0, F.struct(F.pmod(s["l"] + F.pmod(keyed(key, i, s["r"]), F.expr(a)), F.expr(a)).alias("l"), s["r"].alias("r"))).otherwise(
+            F.struct(s["l"].alias("l"), F.pmod(s["r"] + F.pmod(keyed(key, i, s["l"]), F.expr(b)), F.expr(b)).alias("r"))
         ),
     )
 
@@ -61,8 +66,8 @@ def permuted_digits(digits: Column, key: str) -> Column:
                 F.sequence(F.lit(0), F.lit(ROUNDS - 1)),
                 F.struct(x["l"].alias("l"), x["r"].alias("r")),
                 lambda s, i: F.struct(
-                    F.when(i % 2 == 0, F.pmod(s["l"] + F.pmod(F.xxhash64(F.lit(key), n, i, s["r"]), F.pow(F.lit(10), x["h"]).cast("long")), F.pow(F.lit(10), x["h"]).cast("long"))).otherwise(s["l"]).alias("l"),
-                    F.when(i % 2 == 1, F.pmod(s["r"] + F.pmod(F.xxhash64(F.lit(key), n, i, s["l"]), F.pow(F.lit(10), x["k"]).cast("long")), F.pow(F.lit(10), x["k"]).cast("long"))).otherwise(s["r"]).alias("r"),
+                    F.when(i % 2 == 0, F.pmod(s["l"] + F.pmod(keyed(key, n, i, s["r"]), F.pow(F.lit(10), x["h"]).cast("long")), F.pow(F.lit(10), x["h"]).cast("long"))).otherwise(s["l"]).alias("l"),
+                    F.when(i % 2 == 1, F.pmod(s["r"] + F.pmod(keyed(key, n, i, s["l"]), F.pow(F.lit(10), x["k"]).cast("long")), F.pow(F.lit(10), x["k"]).cast("long"))).otherwise(s["r"]).alias("r"),
                 ),
             ).alias("s"),
         ),
@@ -123,7 +128,7 @@ def phone(m: Column, key: str) -> Column:
 
 
 def mail(m: Column, key: str) -> Column:
-    return F.concat(F.lit("user"), F.substring(F.sha2(F.concat(F.lit(key + "m"), F.lower(m)), 256), 1, 12), F.regexp_extract(m, "@.*$", 0))
+    return F.concat(F.lit("user"), F.substring(F.sha2(F.concat(F.lit(key + "m"), F.lower(m)), 256), 1, 24), F.regexp_extract(m, "@.*$", 0))
 
 
 def secret(m: Column, key: str) -> Column:
@@ -141,11 +146,15 @@ def replaced(m: Column, key: str) -> Column:
 
 
 def pseudonymise(docs: DataFrame, key: str, column: str = "text") -> DataFrame:
-    """``docs`` with the column rewritten and ``n_replaced`` = how many places matched a pattern.  The key is the caller's secret."""
+    """``docs`` with the column rewritten and ``n_replaced`` = how many places matched a pattern (a column of that name that
+    ``docs`` has already is replaced).  The key is the caller's secret."""
     hit = F.col(column).rlike("[0-9@]") & F.col(column).rlike(ANY)
     pieces = F.split(F.col(column), ANY, -1)
     found = F.regexp_extract_all(F.col(column), F.lit(ANY), F.lit(0))
-    rows = docs.withColumn("_found", F.when(hit, found))
-    new = F.transform("_found", lambda m: replaced(m, key))
+    held = "_found"
+    while held in docs.columns:
+        held += "_"
+    rows = docs.withColumn(held, F.when(hit, found))
+    new = F.transform(held, lambda m: replaced(m, key))
     joined = let(F.struct(pieces.alias("p"), new.alias("n")), lambda s: F.concat_ws("", F.flatten(F.zip_with(s["p"], s["n"], lambda p, n: F.array(p, F.coalesce(n, F.lit("")))))))
-    return rows.withColumn(column, F.when(F.col("_found").isNull(), F.col(column)).otherwise(joined)).withColumn("n_replaced", F.greatest(F.lit(0), F.coalesce(F.size("_found"), F.lit(0))).cast("long")).drop("_found")
+    return rows.withColumn(column, F.when(F.col(held).isNull(), F.col(column)).otherwise(joined)).withColumn("n_replaced", F.greatest(F.lit(0), F.coalesce(F.size(held), F.lit(0))).cast("long")).drop(held)
