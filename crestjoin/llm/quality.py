@@ -1,8 +1,9 @@
 """Quality rules: word and line statistics, then compression bands.
 
-Every whole text is compressed with zstandard, once as a whole and once in fixed chunks.  The ratio raw/compressed of a
+Every whole text is compressed with zstandard, once as a whole and once in fixed chunks of which the last ends with the
+text, so that every byte is judged twice (texts shorter than a chunk once).  The ratio raw/compressed of a
 repetitive text is far above that of prose of the same length, that of noise far below; because a short text always
-compresses badly, each length band has limits of its own.  Null and empty texts have no words and fail the base rules;
+compresses badly, each length band has limits of its own: about 0.7 and 1.4 times the ratio of ordinary prose.  Null and empty texts have no words and fail the base rules;
 repeated rows are judged alike; columns other than ``doc_id`` and ``text`` are not read.
 """
 
@@ -18,9 +19,9 @@ from pyspark.sql import DataFrame
 from . import textkernel as tk
 
 #: Fixed values: (bytes below, least ratio, greatest ratio) of whole texts.
-WHOLE_BANDS = ((128, 0.50, 2.2), (512, 0.85, 3.5), (2048, 1.2, 5.0), (8192, 1.35, 6.5), (65536, 1.45, 9.0), (1 << 62, 1.5, 12.0))
+WHOLE_BANDS = ((96, 0.65, 1.7), (128, 0.72, 1.9), (256, 0.90, 2.2), (512, 1.10, 2.5), (1024, 1.25, 2.7), (2048, 1.40, 3.0), (8192, 1.50, 3.4), (65536, 1.60, 4.2), (1 << 62, 1.70, 5.0))
 #: Least and greatest ratio of one chunk, and the share of chunks that may fall outside.
-CHUNK_BYTES, CHUNK_LEAST, CHUNK_MOST, CHUNK_SHARE = 4096, 1.25, 6.0, 0.34
+CHUNK_BYTES, CHUNK_LEAST, CHUNK_MOST, CHUNK_SHARE = 1024, 1.25, 3.0, 0.25
 LEVEL = 3
 _SYMBOL = np.zeros(256, bool)
 _SYMBOL[list(b"#*$%&|<>")] = True
@@ -59,8 +60,9 @@ def bands(raw: bytes, press: zstandard.ZstdCompressor) -> tuple[float, int, int,
     ratio = len(raw) / len(press.compress(raw))
     least, most = next((lo, hi) for below, lo, hi in WHOLE_BANDS if len(raw) < below)
     bad = n = 0
-    if len(raw) >= 2 * CHUNK_BYTES:
-        for at in range(0, len(raw) - CHUNK_BYTES + 1, CHUNK_BYTES):
+    if len(raw) >= CHUNK_BYTES:
+        last = len(raw) - CHUNK_BYTES
+        for at in (*range(0, last, CHUNK_BYTES), last):
             n += 1
             part = CHUNK_BYTES / len(press.compress(raw[at : at + CHUNK_BYTES]))
             bad += not CHUNK_LEAST <= part <= CHUNK_MOST
