@@ -26,7 +26,7 @@ def op3_prefix_join(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op4_line_hashing(spark: SparkSession, sf_dir: str) -> DataFrame:
-    cut = unithash.remove_units(table(spark, sf_dir, "documents"), least_words=5)
+    cut = unithash.remove_units(table(spark, sf_dir, "documents"), least_words=13)
     return cut.select("doc_id", "n_bytes", "n_removed", "n_spans", "spans", F.col("kept").cast("string").alias("text"))
 
 

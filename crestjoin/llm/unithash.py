@@ -1,8 +1,8 @@
 """Substring dedup by hashing lines and the sentences inside them.
 
-A unit is a line, or a sentence of a line (up to a stop, exclamation or question mark before a space).  It is normalised
-(A-Z to lower case; ASCII punctuation and runs of white space count as one break between words) and named by a 128-bit
-digest of its words.  Digests are grouped over the whole corpus; the earliest occurrence, by document number and then
+A unit is a line, or a long sentence of a line (up to a stop, exclamation or question mark before a space), because a shared
+passage may start in the middle of a line.  It is normalised (A-Z to lower case; ASCII punctuation and runs of white space
+count as one break between words) and named by the 128-bit BLAKE2 digest of what is left.  Digests are grouped over the whole corpus; the earliest occurrence, by document number and then
 position, stays, and every other one is removed by its byte offsets in the original text.
 
 Units with fewer than ``least_words`` words are left alone, so that "Yes." and the like survive.  Null and empty texts
@@ -11,6 +11,7 @@ have no units; repeated rows with one doc_id count as one document.  Extra colum
 
 from __future__ import annotations
 
+import hashlib
 from collections.abc import Iterator
 
 import numpy as np
@@ -20,11 +21,11 @@ from pyspark.sql import functions as F
 
 from . import textkernel as tk
 from .common import Scratch, lookup
-from .repeats import REMOVED_SCHEMA, remover
+from .repeats import cut_out
 
 _BREAK = tk.SPACE.copy()
 _BREAK[[c for c in range(33, 128) if not chr(c).isalnum()]] = True
-_CLEAN = np.where(_BREAK, 32, np.arange(256)).astype(np.uint8)
+_CLEAN = np.where(_BREAK, 32, tk._LOWER).astype(np.uint8)
 UNIT_SCHEMA = "d1 long, d2 long, doc_id long, start long, n_bytes long"
 
 
@@ -45,23 +46,17 @@ def digests(batches: Iterator[pa.RecordBatch], least_words: int) -> Iterator[pa.
         if not len(data):
             continue
         ids = batch.column("doc_id").cast(pa.int64()).to_numpy(zero_copy_only=False)
-        words = tk.Words(_CLEAN[data], offsets)
-        hashes = words.hashes(lower=True)
-        second = tk.mix(hashes ^ np.uint64(0xA5A5A5A5A5A5A5A5))
-        powers, inverse = tk.powers(tk.MULT, len(hashes) + 1), tk.powers(tk.INVERSE, len(hashes) + 1)
-        sums = []
-        for h in (hashes, second):
-            total = np.zeros(len(h) + 1, np.uint64)
-            np.cumsum(h * powers[:-1], out=total[1:])
-            sums.append(total)
+        clean = _CLEAN[data]
+        words = tk.Words(clean, offsets)
         lines, sentences = unit_bounds(data, offsets)
         spans = np.unique(np.concatenate([np.stack([lines[:-1], lines[1:]], 1), np.stack([sentences[:-1], sentences[1:]], 1)]), axis=0)
         a, b = np.searchsorted(words.start, spans[:, 0]), np.searchsorted(words.start, spans[:, 1])
-        keep = b - a >= least_words
-        a, b, spans = a[keep], b[keep], spans[keep]
-        d1, d2 = (tk.mix((s[b] - s[a]) * inverse[a] + (b - a).astype(np.uint64)) for s in sums)
+        spans = spans[b - a >= least_words]
+        raw = clean.tobytes()
+        named = b"".join(hashlib.blake2b(b" ".join(raw[i:j].split()), digest_size=16).digest() for i, j in spans.tolist())
+        d1, d2 = np.frombuffer(named, np.int64).reshape(-1, 2).T
         doc = np.searchsorted(offsets, spans[:, 0], "right") - 1
-        yield pa.RecordBatch.from_arrays([pa.array(x) for x in (d1.view(np.int64), d2.view(np.int64), ids[doc], spans[:, 0] - offsets[doc], spans[:, 1] - spans[:, 0])], names=["d1", "d2", "doc_id", "start", "n_bytes"])
+        yield pa.RecordBatch.from_arrays([pa.array(np.ascontiguousarray(x)) for x in (d1, d2, ids[doc], spans[:, 0] - offsets[doc], spans[:, 1] - spans[:, 0])], names=["d1", "d2", "doc_id", "start", "n_bytes"])
 
 
 def repeated_units(scratch: Scratch, docs: DataFrame, least_words: int) -> DataFrame:
@@ -79,8 +74,7 @@ def repeated_units(scratch: Scratch, docs: DataFrame, least_words: int) -> DataF
     return out
 
 
-def remove_units(docs: DataFrame, least_words: int = 5) -> DataFrame:
+def remove_units(docs: DataFrame, least_words: int = 13) -> DataFrame:
     """One row per document: the removed runs (byte offsets in the original) and the remaining bytes."""
     scratch = Scratch(docs.sparkSession, "units")
-    spans = repeated_units(scratch, docs, least_words).groupBy("doc_id").agg(F.collect_list(F.struct("start", "n_bytes")).alias("spans"))
-    return docs.select("doc_id", "text").join(spans, "doc_id", "left").mapInArrow(remover, REMOVED_SCHEMA)
+    return cut_out(docs, repeated_units(scratch, docs, least_words))
