@@ -6,7 +6,8 @@ the documents that the bitmap lets pass are joined to the benchmark's exactly.
 item, distance of their positions); the alignment is then compared word by word around the hits, and its longest stretch
 with at most a fifth of the words different counts as an overlap if it has ``least_words`` words, or the whole item.
 
-Items shorter than a mask are hashed whole.  Null and empty texts have no seeds and are kept; an empty benchmark leaves
+Items shorter than a mask are hashed whole; items of fewer than ``LEAST_ITEM`` words are too common to show anything and
+match nothing.  Null and empty texts have no seeds and are kept; an empty benchmark leaves
 all documents.  Words are compared in lower case (A-Z).  Repeated rows are judged alike.  Extra columns are not read.
 """
 
@@ -25,6 +26,7 @@ from .common import Scratch
 #: The masks, 1 = the word is hashed.
 MASKS = ("111010010111", "110110101011", "101101110011")
 SPAN = 12
+LEAST_ITEM = 5
 CONTEXT = 64
 BITS = 25
 SEED_SCHEMA = "seed long, item_id long, item_at long"
@@ -48,7 +50,7 @@ def item_seeds(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         hashes = words.hashes(lower=True)
         found: list[tuple[np.ndarray, int]] = []
         for item, a, b in zip(batch.column("item_id").to_pylist(), words.first[:-1].tolist(), words.first[1:].tolist()):
-            for mask in MASKS if b - a >= SPAN else ("1" * (b - a),) if b > a else ():
+            for mask in MASKS if b - a >= SPAN else ("1" * (b - a),) if b - a >= LEAST_ITEM else ():
                 found.append((seeds(hashes[a:b], mask), item))
         if found:
             yield pa.RecordBatch.from_arrays(
@@ -139,7 +141,7 @@ def overlaps(docs: DataFrame, benchmark: DataFrame, least_words: int = 13) -> Da
     items = benchmark.select("item_id", "text")
     known = scratch.put(items.mapInArrow(item_seeds, SEED_SCHEMA))
     words = scratch.put(items.mapInArrow(item_words, "item_id long, item array<long>"))
-    short = sorted(r[0] for r in words.select(F.size("item").alias("n")).filter(f"n > 0 and n < {SPAN}").distinct().collect())  # at most SPAN - 1 numbers
+    short = sorted(r[0] for r in words.select(F.size("item").alias("n")).filter(f"n >= {LEAST_ITEM} and n < {SPAN}").distinct().collect())  # at most SPAN - 1 numbers
     slot = F.shiftrightunsigned("seed", 64 - BITS)
     marks = known.select(F.shiftright(slot, 3).alias("byte"), F.expr(f"shiftleft(1, cast(shiftrightunsigned(seed, {64 - BITS}) & 7 as int))").alias("bit")).groupBy("byte").agg(F.bit_or("bit").alias("bits"))
     bitmap = np.zeros(1 << (BITS - 3), np.uint8)  # 4 MB whatever the benchmark's size; at most as many rows come to the driver

@@ -117,6 +117,8 @@ def rates(docs: DataFrame, labels: DataFrame, wanted: tuple = WANTED) -> DataFra
 
 
 def mixed(docs: DataFrame, labels: DataFrame) -> DataFrame:
-    """``docs`` with ``mix_rate`` and ``mix_copies``; documents that get no copy go."""
+    """``docs`` with ``mix_rate`` and ``mix_copies`` (columns of these names are replaced); documents that get no copy go.
+    Rows without a number have no rate and go."""
+    docs = docs.drop("mix_rate", "mix_copies")
     found = rates(docs, labels).select("doc_id", F.col("rate").alias("mix_rate"), F.col("copies").alias("mix_copies"))
     return docs.join(found.filter("mix_copies > 0"), "doc_id")

@@ -147,11 +147,35 @@ def test_unit_hashing(spark, docs):
                 gone[a:b] |= w in seen
                 seen.add(w)
         want[i] = np.frombuffer(raw, np.uint8)[~gone].tobytes()
-    for r in unithash.remove_units(docs).collect():
+    for r in unithash.remove_units(docs, 5).collect():
         assert bytes(r.kept) == want[r.doc_id], r.doc_id
     assert unithash.remove_units(empty(spark)).count() == 0
 
 
+def doublings(n):
+    """Two mirrored sequences of two letters that polynomial hashes modulo a power of two can't tell apart."""
+    s = [0]
+    while len(s) < n:
+        s += [1 - x for x in s]
+    return s, [1 - x for x in s]
+
+
+def test_hashes_tell_mirrored_doublings_apart(spark):
+    import pyarrow as pa
+
+    from crestjoin.llm import textkernel as tk
+
+    x, y = (" ".join("foo" if c else "bar" for c in s) for s in doublings(1024))
+    pair = spark.createDataFrame([(1, x), (2, y)], "doc_id long, text string")
+    assert all(r.n_removed == 0 for r in unithash.remove_units(pair).collect())
+    x, y = ("".join("a" if c else "b" for c in s) for s in doublings(2048))
+    for lower in (False, True):
+        a, b = tk.Words(*tk.layout(pa.array([x + " " + y]))).hashes(lower)
+        assert a != b
+    sizes, d = [len(x)] * 2, np.frombuffer((x + y).encode(), np.uint8)
+    assert len({tuple(r) for r in repeats.digests(d, np.array([0, len(x)]), np.array(sizes))}) == 2
+
+
 def test_line_join(spark, docs, duck):
     lines, gone = [], {}
     for i, t in corpus():
@@ -173,11 +197,11 @@ def test_decontamination(spark, docs):
     item = " ".join(texts[6].split()[10:50])
     broken = item.split()
     broken[13] = "changed"
-    bench = spark.createDataFrame([(1, item), (2, prose(777, 40)), (3, ""), (4, None), (5, " ".join(broken)), (6, "six words that are nowhere else")], "item_id long, text string")
+    bench = spark.createDataFrame([(1, item), (2, prose(777, 40)), (3, ""), (4, None), (5, " ".join(broken)), (6, "six words that are nowhere else"), (7, texts[0].split()[0]), (8, None)], "item_id long, text string")
     got = {r.doc_id: r for r in decontam.decontaminate(docs, bench).collect()}
     assert [i for i, r in got.items() if r.contaminated] == [6] and list(got[6].items) == [1, 5] and got[6].longest_overlap == 40
     assert all(r.kept != r.contaminated for r in got.values()) and len(got) == len(texts)
-    assert decontam.decontaminate(empty(spark), bench).count() == 0
+    assert decontam.decontaminate(empty(spark), bench).count() == 0 and decontam.decontaminate(docs.unionByName(docs), bench).filter("contaminated").select("doc_id").distinct().count() == 1
     assert decontam.decontaminate(docs, bench.limit(0)).filter("contaminated").count() == 0
 
 
@@ -252,18 +276,28 @@ def language_model(texts):
     for r in rows:
         if r["kind"] == 0:
             words[r["key"] % 2**64] += r["n"]
-        elif r["kind"] == 1:
-            byte_counts[r["key"]] += r["n"]
         else:
-            pairs.setdefault(r["key"] % 2**64, Counter())[r["next"] % 2**32] += r["n"]
+            byte_counts[r["key"]] += r["n"]
+    counted = sorted((r for b in mixing_lm.count_pairs(iter([batch])) for r in b.to_pylist()), key=lambda r: (r["key"] % 2**64, r["next"] % 2**32))
+    for r in counted:
+        pairs.setdefault(r["key"] % 2**64, Counter())[r["next"] % 2**32] += r["n"]
     hot = {k: n for k, n in words.items() if n > 1}
     codes = mixing_lm.Codes(np.array(list(hot), np.uint64), np.array(list(hot.values())), len(texts), sum(words.values()) - sum(hot.values()), byte_counts, 12)
-    guesses = [np.zeros(1 << 14, t) for t in (np.uint8, np.uint32, np.uint8, np.uint8)]
+    # the streamed form, in small batches, against the plain one
+    got = [np.zeros(1 << 14, t) for t in (np.uint8, np.uint32, np.uint8, np.uint8)]
+    schema = pa.schema([("key", pa.int64()), ("next", pa.int32()), ("n", pa.int64())])
+    for b in mixing_lm.best_followers(14)(iter(pa.RecordBatch.from_pylist(counted[i : i + 7], schema) for i in range(0, len(counted), 7))):
+        for r in b.to_pylist():
+            raw, at = zstandard.ZstdDecompressor().decompress(r["packed"]), 4 * r["n"]
+            slot = np.frombuffer(raw[:at], np.uint32)
+            for part in got:
+                part[slot] = np.frombuffer(raw[at : at + r["n"] * part.itemsize], part.dtype)
+                at += r["n"] * part.itemsize
+    slots = Counter(k >> 50 for k in pairs)
     for key, follows in pairs.items():
-        top, n = follows.most_common(1)[0]
-        for part, value in zip(guesses, ((key >> 8) & 255, top, min(255, n), min(255, sum(follows.values())))):
-            part[key >> 50] = value
-    codes.guesses = tuple(guesses)
+        if slots[key >> 50] == 1:
+            assert got[3][key >> 50] == min(255, sum(follows.values())) and got[2][key >> 50] == min(255, max(follows.values())) and follows[int(got[1][key >> 50])] == max(follows.values())
+    codes.guesses = tuple(got)
     tables = [np.zeros(n, np.float32) for n in codes.tables()]
     for b in mixing_lm.count_bits(Sent(codes))(iter([batch])):
         for r in b.to_pylist():
