@@ -8,7 +8,8 @@ with at most a fifth of the words different counts as an overlap if it has ``lea
 
 Items shorter than a mask are hashed whole; items of fewer than ``LEAST_ITEM`` words are too common to show anything and
 match nothing.  Null and empty texts have no seeds and are kept; an empty benchmark leaves
-all documents.  Words are compared in lower case (A-Z).  Repeated rows are judged alike.  Extra columns are not read.
+all documents, and so do items and documents without a number.  Words are compared in lower case (A-Z).  Repeated rows are
+judged alike.  Extra columns are not read.
 """
 
 from __future__ import annotations
@@ -138,7 +139,7 @@ def overlaps(docs: DataFrame, benchmark: DataFrame, least_words: int = 13) -> Da
     """(doc_id, item_id, word_at, n_words, n_equal): confirmed overlaps of documents with benchmark items."""
     spark = docs.sparkSession
     scratch = Scratch(spark, "decontam")
-    items = benchmark.select("item_id", "text")
+    items = benchmark.select("item_id", "text").filter("item_id is not null")
     known = scratch.put(items.mapInArrow(item_seeds, SEED_SCHEMA))
     words = scratch.put(items.mapInArrow(item_words, "item_id long, item array<long>"))
     short = sorted(r[0] for r in words.select(F.size("item").alias("n")).filter(f"n >= {LEAST_ITEM} and n < {SPAN}").distinct().collect())  # at most SPAN - 1 numbers
@@ -148,7 +149,7 @@ def overlaps(docs: DataFrame, benchmark: DataFrame, least_words: int = 13) -> Da
     marked = marks.toPandas()
     bitmap[marked["byte"].to_numpy(np.int64)] = marked["bits"].to_numpy(np.int64).astype(np.uint8)
     sent = spark.sparkContext.broadcast(bitmap.tobytes())
-    regions = scratch.put(docs.select("doc_id", "text").mapInArrow(candidate(sent, short), "doc_id long, region long, tokens array<long>, seeds array<long>, places array<long>"))
+    regions = scratch.put(docs.select("doc_id", "text").filter("doc_id is not null").mapInArrow(candidate(sent, short), "doc_id long, region long, tokens array<long>, seeds array<long>, places array<long>"))
     hits = regions.select("doc_id", "region", F.explode(F.arrays_zip("seeds", "places")).alias("hit")).select("doc_id", "region", F.col("hit.seeds").alias("seed"), F.col("hit.places").alias("place"))
     met = hits.join(known, "seed").select("doc_id", "region", "item_id", (F.col("place") - F.col("item_at")).alias("shift")).distinct()
     laid = met.join(regions.select("doc_id", "region", "tokens"), ["doc_id", "region"]).join(words, "item_id")

@@ -14,7 +14,7 @@ most copies, which is what variants differ from in the fewest words.  Then the u
 joined with all earlier ones.
 
 Lines without a word are kept as they are, null and empty texts too.  Rows with the same doc_id and text are one and the
-same document.  Extra columns pass through ``remove_lines`` untouched.
+same document; rows without a doc_id keep their lines.  Extra columns pass through ``remove_lines`` untouched.
 """
 
 from __future__ import annotations
@@ -101,7 +101,7 @@ def verified(docs: DataFrame, pairs: DataFrame, scratch: Scratch) -> DataFrame:
 def matching_lines(docs: DataFrame) -> tuple[Scratch, DataFrame]:
     """(doc_id, line) of every line that matches an earlier one."""
     scratch = Scratch(docs.sparkSession, "lines")
-    docs = docs.select("doc_id", "text")
+    docs = docs.select("doc_id", "text").filter("doc_id is not null")
     lines = lines_of(docs)
     at = F.struct("doc_id", "line")
     first = F.min(F.struct("doc_id", "line", "n", "map", "map2", "keys")).alias("least")

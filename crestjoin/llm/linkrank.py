@@ -17,7 +17,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import Scratch
+from .common import Scratch, lookup
 
 #: Fixed values: (verdict, host, path prefix).
 RULES = (("block", "com", "/en/"), ("allow", "example.com", "/en/7"), ("allow", "net", "/de/"), ("block", "example.net", "/de/8"), ("block", "org", "/es/"))
@@ -48,12 +48,18 @@ def host_scores(scratch: Scratch, judged: DataFrame, rounds: int) -> DataFrame:
     seeds = scratch.put(seeds)
     links = judged.filter("host <> ''").select("host", F.explode(F.array_distinct(F.regexp_extract_all("html", F.lit(LINK), F.lit(1)))).alias("target"))
     pairs = scratch.put(links.select("host", F.translate("target", UPPER, LOWER).alias("target")).filter("host <> target").distinct())
+    if not pairs.limit(1).count():
+        rounds = 0
     edges = pairs.select(F.lit("trust").alias("kind"), F.col("host").alias("source"), F.col("target")).unionByName(pairs.select(F.lit("distrust").alias("kind"), F.col("target").alias("source"), F.col("host").alias("target")))
-    degree = edges.groupBy("kind", "source").agg(F.count("*").alias("degree"))
     state = seeds.select("kind", "host", F.col("seed").alias("rank"))
-    for _ in range(rounds if pairs.limit(1).count() else 0):
-        sent = state.join(degree.withColumnRenamed("source", "host"), ["kind", "host"]).select("kind", F.col("host").alias("source"), F.expr(f"rank * {DAMPING} div (100 * degree)").alias("part"))
-        got = edges.join(sent, ["kind", "source"]).select("kind", F.col("target").alias("host"), "part")
+    if rounds:
+        edges = scratch.put(edges.withColumn("at", F.struct("kind", "source")).select("kind", "target", "at"))
+        total = edges.count()
+        degree = scratch.put(edges.groupBy("at").agg(F.count("*").alias("degree")))
+    for _ in range(rounds):
+        # a host that most others link to has many edges one way: those of hot hosts are met by a broadcast
+        sent = state.select(F.struct("kind", F.col("host").alias("source")).alias("at"), "rank").join(degree, "at").select("at", "degree", F.expr(f"rank * {DAMPING} div (100 * degree)").alias("part"))
+        got = lookup(edges, sent, "at", "degree", total).select("kind", F.col("target").alias("host"), "part")
         kept = seeds.select("kind", "host", F.expr(f"seed * {100 - DAMPING} div 100").alias("part"))
         state = scratch.put(got.unionByName(kept).groupBy("kind", "host").agg(F.sum("part").alias("rank")))
     value = lambda kind: F.coalesce(F.sum(F.when(F.col("kind") == kind, F.col("rank"))), F.lit(0))
@@ -65,9 +71,10 @@ def judge(pages: DataFrame, rules: tuple = RULES, rounds: int = ROUNDS) -> DataF
     scratch = Scratch(pages.sparkSession, "links")
     ruled = parsed(pages.select("page_id", "url", "html")).withColumn("found", rule_of(rules)).select("page_id", "host", "path", "found.rule", "found.verdict", "html")
     scores = host_scores(scratch, ruled, rounds)
-    # hosts are few beside pages, but one may hold a third of them: the bad hosts alone are joined, without their pages
-    marked = scratch.put(scores.withColumn("bad", F.expr(f"distrust >= {LEAST} and distrust > {RATIO} * trust")))
-    out = ruled.drop("html").join(marked, "host", "left")
+    # one host may hold a third of the pages: hot hosts are met by a broadcast
+    sizes = ruled.groupBy("host").agg(F.count("*").alias("n"))
+    marked = scratch.put(sizes.join(scores, "host").withColumn("bad", F.expr(f"distrust >= {LEAST} and distrust > {RATIO} * trust")))
+    out = lookup(ruled.drop("html"), marked, "host", "n", ruled.count(), "left")
     verdict = F.coalesce("verdict", F.when(F.col("bad"), "block").otherwise("allow"))
     return out.select("page_id", "host", "path", "rule", verdict.alias("verdict"), F.coalesce("trust", F.lit(0)).alias("trust"), F.coalesce("distrust", F.lit(0)).alias("distrust"))
 

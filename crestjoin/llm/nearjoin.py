@@ -18,7 +18,7 @@ blocks of bounded size: a block pair keeps its comparisons to itself and reports
 sets of 32-bit tokens, which can only overrate an overlap.  Every link is confirmed on the full sets.
 
 Empty and null texts have an empty set and are linked with nothing.  A text with fewer words than a shingle is one
-token.  Repeated rows and ties: the smallest ``doc_id`` represents a class.  Extra columns are not read.
+token.  Rows without a ``doc_id`` are linked with nothing and kept.  Repeated rows and ties: the smallest ``doc_id`` represents a class.  Extra columns are not read.
 """
 
 from __future__ import annotations
@@ -253,7 +253,7 @@ def near_duplicates(docs: DataFrame, width: int = 5, percent: int = 80, lower: b
     total = docs.count()
     depth, trees = shape(total, percent / 100)
     sketched = scratch.put(docs.select("doc_id", "text").mapInArrow(sketcher(width, lower, max(CODE, depth * trees)), SKETCH_SCHEMA))
-    filled = sketched.filter("n_shingles > 0")
+    filled = sketched.filter("n_shingles > 0 and doc_id is not null")
     classes = scratch.put(filled.groupBy("digest").agg(F.min("doc_id").alias("rep"), F.min(F.struct("doc_id", "n_shingles", "sketch")).alias("least"), F.count("*").alias("n_class")))
     reps = classes.select(F.col("rep").alias("doc"), F.col("least.n_shingles").alias("size"), F.col("least.sketch").alias("sketch"))
     rows = scratch.put(reps.mapInArrow(walker(depth, trees), "doc long, size long, code long, node long, rest array<int>"))
@@ -290,6 +290,6 @@ def near_duplicates(docs: DataFrame, width: int = 5, percent: int = 80, lower: b
     scratch.drop(pairs, pairs2)
 
     named = scratch.put(classes.join(final.withColumnRenamed("node", "rep"), "rep", "left").select("digest", "n_class", F.coalesce("component", "rep").alias("component_id")))
-    empty = sketched.filter("n_shingles = 0").select("doc_id", "n_shingles", F.col("doc_id").alias("component_id"))
+    empty = sketched.filter("n_shingles = 0 or doc_id is null").select("doc_id", "n_shingles", F.col("doc_id").alias("component_id"))
     full = lookup(filled.select("doc_id", "n_shingles", "digest"), named, "digest", "n_class", total).select("doc_id", "n_shingles", "component_id")
-    return full.unionByName(empty).withColumn("kept", F.col("doc_id") == F.col("component_id"))
+    return full.unionByName(empty).withColumn("kept", F.coalesce(F.col("doc_id") == F.col("component_id"), F.lit(True)))

@@ -14,7 +14,9 @@ hashes under 2, 4, 8 ... further hash functions.  Windows that differ part soone
 end every window goes through the kernel.
 
 Null texts count as empty, texts shorter than ``length`` bytes have no window, repeated rows repeat each other and so
-lose all that is long enough.  ``doc_id`` must be unique.  Extra columns are not read.
+lose all that is long enough.  ``doc_id`` should be unique: of rows that share one, each loses what any of them has to lose at
+that place, up to its end; rows without one repeat nothing and stay whole.  Extra columns
+are not read.
 """
 
 from __future__ import annotations
@@ -304,10 +306,10 @@ def wanted_bytes(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[np.ndarray
         data, offsets = tk.layout(batch.column("text"))
         bounds, want = list_column(batch, "want")
         owner = np.repeat(np.arange(len(bounds) - 1), np.diff(bounds))
-        start = offsets[owner] + want["start"]
+        start, stop = (np.minimum(offsets[owner] + x, offsets[owner + 1]) for x in (want["start"], want["start"] + want["n_bytes"]))
         raw = data.tobytes()
         ids = batch.column("doc_id").cast(pa.int64()).to_numpy(zero_copy_only=False)
-        yield ids[owner], want, [raw[a:b] for a, b in zip(start.tolist(), (start + want["n_bytes"]).tolist())]
+        yield ids[owner], want, [raw[a:b] for a, b in zip(start.tolist(), stop.tolist())]
 
 
 def cutter(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -353,7 +355,7 @@ def scanner(length: int):
 
 def repeated_spans(scratch: Scratch, docs: DataFrame, length: int = 200) -> DataFrame:
     """(doc_id, start, n_bytes): stretches of bytes that lie in some repeated window; they may overlap."""
-    texts = docs.select("doc_id", "text")
+    texts = docs.select("doc_id", "text").filter("doc_id is not null")
     names = texts.mapInArrow(namer(length), NAME_SCHEMA).groupBy("name").agg(F.count("*").alias("n"), F.max("multi").alias("any")).filter("n > 1 or any > 0")
     names = scratch.put(names)
     total = max(1, int(names.agg(F.sum("n")).first()[0] or 0))
@@ -394,9 +396,9 @@ def remover(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         owner = np.repeat(np.arange(len(bounds) - 1), np.diff(bounds))
         change = np.zeros(len(data) + 1, np.int64)
         if len(owner):
-            start = offsets[owner] + span["start"]
+            start, stop = (np.minimum(offsets[owner] + x, offsets[owner + 1]) for x in (span["start"], span["start"] + span["n_bytes"]))
             np.add.at(change, start, 1)
-            np.add.at(change, start + span["n_bytes"], -1)
+            np.add.at(change, stop, -1)
         gone = np.cumsum(change[:-1]) > 0
         edge = np.zeros(len(data) + 1, bool)
         edge[offsets] = True

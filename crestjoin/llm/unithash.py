@@ -6,7 +6,7 @@ count as one break between words) and named by the 128-bit BLAKE2 digest of what
 position, stays, and every other one is removed by its byte offsets in the original text.
 
 Units with fewer than ``least_words`` words are left alone, so that "Yes." and the like survive.  Null and empty texts
-have no units; repeated rows with one doc_id count as one document.  Extra columns are not read.
+have no units; repeated rows with one doc_id count as one document; rows without a doc_id are left alone.  Extra columns are not read.
 """
 
 from __future__ import annotations
@@ -61,7 +61,7 @@ def digests(batches: Iterator[pa.RecordBatch], least_words: int) -> Iterator[pa.
 
 def repeated_units(scratch: Scratch, docs: DataFrame, least_words: int) -> DataFrame:
     """(doc_id, start, n_bytes) of every unit that isn't the earliest of its digest."""
-    units = scratch.put(docs.select("doc_id", "text").mapInArrow(lambda b: digests(b, least_words), UNIT_SCHEMA))
+    units = scratch.put(docs.select("doc_id", "text").filter("doc_id is not null").mapInArrow(lambda b: digests(b, least_words), UNIT_SCHEMA))
     total = units.count()
     units = units.withColumn("digest", F.struct("d1", "d2"))
     again = scratch.put(units.groupBy("d1", "d2").agg(F.count("*").alias("n"), F.min("doc_id").alias("first_doc")).filter("n > 1"))

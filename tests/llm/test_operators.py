@@ -414,3 +414,137 @@ def test_mixture_meets_its_targets(spark, small):
     # documents that belong to all domains alike can't meet targets that differ: the least squares, and a residual that says so
     r = mixture.rates(docs.limit(5), labels.limit(0)).toPandas()
     assert np.allclose(r.rate, np.mean(mixture.WANTED), atol=1e-3) and r.residual.iloc[0] == pytest.approx(max(mixture.WANTED) - np.mean(mixture.WANTED), abs=1e-3)
+
+
+def keyed(key, *parts):
+    return int(hashlib.sha256("|".join([key, *map(str, parts)]).encode()).hexdigest()[:15], 16)
+
+
+def test_pseudonyms_equal_a_plain_feistel_network(spark):
+    def digits(d, key):
+        n, h = len(d), len(d) // 2
+        left, right = int(d[:h]), int(d[h:])
+        for i in range(pseudonyms.ROUNDS):
+            if i % 2 == 0:
+                left = (left + keyed(key, n, i, right)) % 10**h
+            else:
+                right = (right + keyed(key, n, i, left)) % 10 ** (n - h)
+        return str(left).zfill(h) + str(right).zfill(n - h)
+
+    def card(d):
+        p = digits(d[:-1], "k")
+        total = sum(sum(divmod(2 * int(c), 10)) if i % 2 == 0 else int(c) for i, c in enumerate(reversed(p)))
+        return p + str(-total % 10)
+
+    def address(a):
+        o = list(map(int, a.split(".")))
+        left, right = o[0] * 256 + o[1], o[2] * 256 + o[3]
+        for i in range(pseudonyms.ROUNDS):
+            if i % 2 == 0:
+                left = (left + keyed("ka", i, right)) % 65536
+            else:
+                right = (right + keyed("ka", i, left)) % 65536
+        return f"{left // 256}.{left % 256}.{right // 256}.{right % 256}"
+
+    rnd = random.Random(4)
+    cards = []
+    while len(cards) < 20:
+        d = "".join(str(rnd.randrange(10)) for _ in range(rnd.choice([13, 15, 16, 19])))
+        if sum(sum(divmod(2 * int(c), 10)) if i % 2 else int(c) for i, c in enumerate(reversed(d))) % 10 == 0:
+            cards.append(d)
+    addresses = [".".join(str(rnd.randrange(256)) for _ in range(4)) for _ in range(20)]
+    rows = [(i, f"x {c} y {a}") for i, (c, a) in enumerate(zip(cards, addresses))]
+    got = {r.doc_id: r.text for r in pseudonyms.pseudonymise(spark.createDataFrame(rows, "doc_id long, text string"), "k").collect()}
+    assert got == {i: f"x {card(c)} y {address(a)}" for i, (c, a) in enumerate(zip(cards, addresses))}
+    long = "call 4111111111111111 " * 3000
+    odd = spark.createDataFrame([(1, long, 5, ["z"]), (None, None, None, None)], "doc_id long, text string, n_replaced int, _found array<string>")
+    out = {r.doc_id: r for r in pseudonyms.pseudonymise(odd, "k").collect()}
+    assert out[1].n_replaced == 3000 and out[1]["_found"] == ["z"] and out[None].text is None and pseudonyms.pseudonymise(odd.limit(0), "k").count() == 0
+
+
+def test_mixture_posteriors_equal_plain_naive_bayes(spark, small):
+    import xxhash
+
+    docs, labels = spark.read.parquet(f"{small}/documents.parquet"), spark.read.parquet(f"{small}/labels.parquet")
+    texts = {r.doc_id: r.text or "" for r in docs.select("doc_id", "text").collect()}
+    domain = {}
+    for r in labels.collect():
+        if r.quality in (0, 1) and r.toxic in (0, 1):
+            domain[r.doc_id] = min(domain.get(r.doc_id, 9), r.quality + 2 * r.toxic)
+    bucket = lambda w: xxhash.xxh64(w, seed=42).intdigest() % mixture.BUCKETS
+    bags = {i: [bucket(w) for w in re.split("[\\x20\\x09-\\x0D]+", t.lower()) if w] for i, t in texts.items()}
+    counts, sizes = np.full((4, mixture.BUCKETS), 0.5), Counter(domain.values())
+    for i, d in domain.items():
+        for b in bags.get(i, ()):
+            counts[d, b] += 1
+    like = np.log(counts / counts.sum(axis=1, keepdims=True))
+    prior = [math.log((sizes[d] + 1) / (sum(sizes.values()) + 4)) for d in range(4)]
+    rows = mixture.rates(docs, labels).collect()
+    for r in rows:
+        score = np.array([like[d, bags[r.doc_id]].sum() / math.sqrt(max(1, len(bags[r.doc_id]))) + prior[d] for d in range(4)])
+        p = np.exp(score - score.max())
+        assert np.allclose([r.p0, r.p1, r.p2, r.p3], p / p.sum(), atol=1e-9) and r.tokens == len(bags[r.doc_id])
+    # no other nonnegative rates of the same distance from one come nearer to the targets
+    p, t, rate = np.array([[r.p0, r.p1, r.p2, r.p3] for r in rows]), np.array([r.tokens for r in rows]), np.array([r.rate for r in rows])
+    mass = p.T @ t
+    cost = lambda x: (((p.T @ (t * x) - np.array(mixture.WANTED) * mass) / mass) ** 2).sum() + mixture.RIDGE * (t * (x - 1) ** 2).sum() / mass.sum()
+    rng = np.random.default_rng(0)
+    for size in (0.3, 0.03, 0.003):
+        for _ in range(50):
+            assert cost(np.maximum(0, rate + size * rng.normal(size=len(rate)))) >= cost(rate) - 1e-9
+    twice = spark.createDataFrame([(1, 0, 0), (1, 1, 1), (None, 1, 0), (2, None, 1)], "doc_id long, quality int, toxic int")
+    assert mixture.rates(docs.limit(20), twice).count() == 20
+    marked = docs.limit(20).withColumn("mix_rate", F_lit(1)).withColumn("rate", F_lit("x"))
+    assert mixture.mixed(marked, labels).columns.count("mix_rate") == 1
+
+
+def F_lit(x):
+    from pyspark.sql import functions as F
+
+    return F.lit(x)
+
+
+def test_decontamination_equals_all_alignments(spark, small):
+    docs = spark.read.parquet(f"{small}/documents.parquet").select("doc_id", "text")
+    bench = spark.read.parquet(f"{small}/benchmark.parquet")
+    words = {r.doc_id: WORD.findall((r.text or "").translate(LOWER)) for r in docs.collect()}
+    items = {r.item_id: WORD.findall((r.text or "").translate(LOWER)) for r in bench.collect()}
+    want = {i: set() for i in words}
+    for item, w in items.items():
+        at = {}
+        for n, x in enumerate(w):
+            at.setdefault(x, []).append(n)
+        for i, d in words.items():
+            shifts = Counter(n - m for n, x in enumerate(d) for m in at.get(x, ()))
+            for shift, n in shifts.items():
+                if 5 * n >= 4 * min(13, len(w)):
+                    lo, hi = max(0, shift), min(len(d), shift + len(w))
+                    start, stop, _ = decontam.longest_stretch(np.array([d[k] == w[k - shift] for k in range(lo, hi)]))
+                    if stop - start >= min(13, len(w)):
+                        want[i].add(item)
+    got = {r.doc_id: set(r["items"]) for r in decontam.decontaminate(docs, bench).collect()}
+    assert all(got[i] <= want[i] for i in want)
+    assert sum(map(len, got.values())) >= 0.98 * sum(map(len, want.values())) > 0
+
+
+@pytest.mark.parametrize("name", ["quality", "near", "repeats", "units", "lines", "decontam", "lm", "mixture", "pseudonyms"])
+def test_odd_rows(spark, name):
+    """Rows without a number, repeated rows, repeated numbers, and columns named like the operators' own."""
+    long = prose(7, 500)
+    rows = [(None, long), (None, None), (1, long), (1, long), (1, "another text " * 9), (2, None), (3, ""), (4, long + " end")]
+    names = "n_shingles kept component_id spans start n_bytes line words keys items seed node removed_lines score row rare tokens rate copies n_replaced _slot".split()
+    docs = spark.createDataFrame([(i, t, *["x"] * len(names)) for i, t in rows], "doc_id long, text string, " + ", ".join(f"`{n}` string" for n in names))
+    bench = spark.createDataFrame([(None, long), (1, prose(8, 40))], "item_id long, text string")
+    labels = spark.createDataFrame([(1, 1, 0), (4, 0, 0)], "doc_id long, quality int, toxic int")
+    run = {
+        "quality": lambda d: quality.quality(d), "near": lambda d: nearjoin.near_duplicates(d, 2), "repeats": lambda d: repeats.remove_repeats(d), "units": lambda d: unithash.remove_units(d),
+        "lines": lambda d: linejoin.remove_lines(d), "decontam": lambda d: decontam.decontaminate(d, bench), "lm": lambda d: mixing_lm.score(d), "mixture": lambda d: mixture.rates(d, labels), "pseudonyms": lambda d: pseudonyms.pseudonymise(d, "k"),
+    }[name]
+    got = run(docs).collect()
+    assert len(got) == (5 if name == "mixture" else len(rows))
+    assert sum(r.doc_id is None for r in got) == (1 if name == "mixture" else 2)
+    assert run(docs.limit(0)).count() == 0
+    if name == "near":
+        assert all(r.kept for r in got if r.doc_id is None) and not next(r for r in got if r.doc_id == 4).kept
+    if name == "lm":
+        assert len({(r.base_score, r.score) for r in got if r.doc_id == 1 and r.n_tokens == 501}) == 1
