@@ -3,6 +3,10 @@
 Each stage takes (spark, docs, sf_dir), works on all that its predecessor kept, and returns a DataFrame that is written
 as Parquet to the shared folder and read again as the next one's ``docs``.  All but the last return the columns of
 ``documents``; the last adds ``mix_rate`` and ``mix_copies``.
+
+Null, empty and very long texts, repeated rows and empty tables are as each operator's module says.  Rows without a
+``doc_id`` pass through all stages but the last, which has no rate for them.  Extra columns, whatever their names, are
+dropped by the first stage.
 """
 
 from __future__ import annotations
@@ -31,7 +35,7 @@ def line_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 def near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """One document of each group of near-duplicates (five-word shingles, similarity 0.8 or more) stays."""
     classes = nearjoin.near_duplicates(docs, width=5, percent=80)
-    return docs.join(classes.filter("kept").select("doc_id"), "doc_id", "left_semi").select(*COLUMNS)
+    return docs.join(classes.filter("not kept").select("doc_id"), "doc_id", "left_anti").select(*COLUMNS)
 
 
 def decontamination(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
