@@ -2,10 +2,11 @@
 
 from __future__ import annotations
 
-from collections.abc import Sequence
+import time
+from collections.abc import Callable, Sequence
 from itertools import product
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 
@@ -61,3 +62,23 @@ def cheapest_certificate(lists: Sequence[Sequence[tuple]], valid, merge, k: int)
 
 def optimality_ratio(cost: float, certificate: float) -> float:
     return cost / certificate if certificate else 1.0
+
+
+def spark_measures(spark: SparkSession, work: Callable[[], object]) -> dict[str, float]:
+    """What a piece of work cost the cluster: tasks, bytes read, shuffled, and seconds, from the application's own status."""
+    context = spark.sparkContext._jsc.sc()
+
+    def totals() -> dict[str, float]:
+        context.listenerBus().waitUntilEmpty()
+        out = dict.fromkeys(("tasks", "input_bytes", "shuffle_read_bytes", "shuffle_write_bytes"), 0)
+        each = context.statusStore().executorList(False).iterator()
+        while each.hasNext():
+            e = each.next()
+            for name, value in (("tasks", e.completedTasks()), ("input_bytes", e.totalInputBytes()), ("shuffle_read_bytes", e.totalShuffleRead()), ("shuffle_write_bytes", e.totalShuffleWrite())):
+                out[name] += value
+        return out
+
+    before, began = totals(), time.time()
+    work()
+    took, after = time.time() - began, totals()
+    return {n: after[n] - before[n] for n in before} | {"seconds": took}

@@ -48,31 +48,30 @@ def due_now(theta: Sequence[Condition], before: set[str], name: str, known: Grou
     return [c for c in sorted(due, key=lambda c: c.implied) if not c.sides or known.unite(*[s.key for s in c.sides])]
 
 
-def join_on(left: DataFrame, right: DataFrame, name: str, due: Sequence[Condition]) -> DataFrame:
+def join_on(left: DataFrame, right: DataFrame, name: str, due: Sequence[Condition], bins: bool = True) -> DataFrame:
     """left and right where all conditions hold.  With a range but no equality the range's bins are joined, since the
-    engine would compare all pairs otherwise."""
+    engine would compare all pairs otherwise (as it does without ``bins``)."""
     if not due:
         return left.crossJoin(right)
     on = reduce(lambda a, b: a & b, [c.column for c in due])
     span = next((c.span for c in due if c.span and c.aliases == {c.span.a, c.span.b}), None)
-    if span is None or any(c.sides for c in due):
+    if span is None or not bins or any(c.sides for c in due):
         return left.join(right, on)
     width = max(1, span.high - span.low)
     first = F.floor((span.at_a + F.lit(span.low)) / F.lit(width))
-    bins = (F.explode(F.array(first, first + 1)), F.floor(span.at_b / F.lit(width)))
-    of_right = bins[0] if name == span.a else bins[1]
-    of_left = bins[1] if name == span.a else bins[0]
+    of_a, of_b = F.explode(F.array(first, first + 1)), F.floor(span.at_b / F.lit(width))
+    of_right, of_left = (of_a, of_b) if name == span.a else (of_b, of_a)
     return left.withColumn("_bin", of_left).join(right.withColumn("_bin", of_right), "_bin").filter(on).drop("_bin")
 
 
-def joined(node: RankedNode, frames: dict[str, DataFrame]) -> DataFrame:
+def joined(node: RankedNode, frames: dict[str, DataFrame], bins: bool = True) -> DataFrame:
     """All valid combinations of the given leaf rows."""
     theta = node.conditions()
     done: set[str] = set()
     known = Groups()
     out: DataFrame | None = None
     for leaf in join_order(node.leaves, theta):
-        out = frames[leaf.name] if out is None else join_on(out, frames[leaf.name], leaf.name, due_now(theta, done, leaf.name, known))
+        out = frames[leaf.name] if out is None else join_on(out, frames[leaf.name], leaf.name, due_now(theta, done, leaf.name, known), bins)
         done.add(leaf.name)
     return out
 

@@ -234,6 +234,20 @@ register("deep_step_sweep", experiments.by_step, None)
 register("cost_by_policy", experiments.by_policy, None)
 register("eps_rule_compare", experiments.by_epsilon, None)
 
+
+
+def cost_on_cluster(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Tasks, bytes and seconds of each distributed method on one workload."""
+    rows = []
+    for method, options in (("join_then_sort", {}), ("sweep", {}), ("rounds", {"step": 256, "growth": 8}), ("grouped", {"by": W.layers().by})):
+        node = W.layers().build(spark, sf_dir)
+        m = accuracy.spark_measures(spark, lambda: Engine(spark).topk(node, 30, method, **options).df.collect())  # noqa: B023
+        rows.append((method, int(m["tasks"]), int(m["input_bytes"]), int(m["shuffle_read_bytes"]), int(m["shuffle_write_bytes"]), m["seconds"]))
+    return spark.createDataFrame(rows, "method string, tasks long, input_bytes long, shuffle_read_bytes long, shuffle_write_bytes long, seconds double")
+
+
+register("cost_on_cluster", cost_on_cluster, None)
+
 # -- streaming and the operators around
 for _name, (_query, _sql) in events.QUERIES.items():
     register(_name, _query, _sql)

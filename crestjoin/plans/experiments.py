@@ -89,10 +89,10 @@ def by_tree(spark: SparkSession, sf_dir: str, seeds: int = 10, ms: tuple = (2, 3
     return spark.createDataFrame(rows, "tree string, m int, scanned double, queue_peak double")
 
 
-def by_outputs(spark: SparkSession, sf_dir: str, seeds: int = 10, ks: tuple = (1, 5, 10, 20, 30, 50, 100)) -> DataFrame:
+def by_outputs(spark: SparkSession, sf_dir: str, seeds: int = 10, ks: tuple = (1, 5, 10, 20, 30, 50, 100), shapes: tuple = SHAPES) -> DataFrame:
     b = Bench(spark, sf_dir)
     rows = []
-    for shape in SHAPES:
+    for shape in shapes:
         at = {k: [0.0, 0.0] for k in sorted(ks)}
         for seed in range(seeds):
             run, have = b.search(*_sliced(shape)(seed)), 0

@@ -71,6 +71,9 @@ class Cursor:
         """The score at a position that was read already."""
         return self.rows[position][self.score] if position < self.read else None
 
+    def values(self, position: int) -> dict:
+        return self.rows[position]
+
     def last_read(self) -> float | None:
         return self.rows[self.read - 1][self.score] if self.read else None
 

@@ -90,4 +90,14 @@ def stream_sliding(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 SLIDING_SQL = f"SELECT event_type, (epoch_us(ts) // 900000000 - i) * 900000000 AS start_us, CAST(count(*) AS BIGINT) AS n, max({VALUE}) AS best FROM events, (SELECT CAST(unnest(range(0, 4)) AS BIGINT) AS i) s GROUP BY 1, 2"
 
-QUERIES = {"stream_pairs": (stream_pairs, PAIRS_SQL), "stream_topk_state": (stream_topk_state, STATE_SQL), "stream_session": (stream_session, SESSION_SQL), "stream_sliding": (stream_sliding, SLIDING_SQL)}
+
+def stream_distinct(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Every event delivered twice, once kept: repeats are dropped within the watermark, so old keys leave the state."""
+    twice = source(spark, sf_dir).select("event_id", "ts", "score")
+    once = twice.unionByName(twice).withWatermark("ts", "1 hour").dropDuplicatesWithinWatermark(["event_id"])
+    return drained(once.select("event_id", "score"), "append")
+
+
+DISTINCT_SQL = f"SELECT event_id, {VALUE} AS score FROM events"
+
+QUERIES = {"stream_distinct": (stream_distinct, DISTINCT_SQL), "stream_pairs": (stream_pairs, PAIRS_SQL), "stream_topk_state": (stream_topk_state, STATE_SQL), "stream_session": (stream_session, SESSION_SQL), "stream_sliding": (stream_sliding, SLIDING_SQL)}

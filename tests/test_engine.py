@@ -6,9 +6,11 @@ from pyspark.sql import functions as F
 from crestjoin import merge as M
 from crestjoin.engine import Engine
 from crestjoin.functions import conditions as C
-from crestjoin.model import RankedInput, RankedNode, flatten
+from crestjoin.model import RankedInput, RankedNode, closed, flatten
 from crestjoin.operators import joins
-from crestjoin.operators.accuracy import recall_at_k
+from crestjoin.operators.accuracy import recall_at_k, spark_measures
+from crestjoin.operators.places import PlacedTable, placed
+from crestjoin.operators.rounds import rounds
 from crestjoin.plans import catalog, experiments
 from crestjoin.plans import workloads as W
 from crestjoin.sources import scratch
@@ -18,7 +20,7 @@ from crestjoin.sources.bands import BandedTable, Cursor, LaidBands, write_bands
 CHECKED = [
     "layers", "sweep_layers", "jts_layers", "grouped_layers", "delta_nested", "mat_delta", "bf_turns", "deep_turns", "lockstep_turns", "rounds_feasible_turns", "bf_extend", "key_threshold_key_part", "key_sorted_only_key_part",
     "key_balanced_key_part", "pa_deep", "hybrid_nation", "all_ones", "p_sweep_2_random", "balanced_fresh_4", "balanced_inherit_4", "flat_5", "shape_exponential_10", "eps_guarantee_5", "eps_zero", "binned_time", "asof_join", "band_scan", "udtf_group_pairs",
-    "stream_pairs", "stream_topk_state", "stream_session", "stream_sliding", "ranked_bands_source", "rollup_cost",
+    "stream_distinct", "lockstep_cost_turns", "merge_geometric_mean_best_first", "theta_any_of_rounds", "theta_shares_item", "rank_three_ways", "near_count", "ntile_hist", "pct_rank", "view_then_purchase", "pa_unique", "stream_pairs", "stream_topk_state", "stream_session", "stream_sliding", "ranked_bands_source", "rollup_cost",
 ]
 
 
@@ -122,3 +124,84 @@ def test_trends(spark, small):
     assert k["uniform", 50] < 10 * k["uniform", 5] and k["uniform", 50] < 50
     g = {r["k"]: r for r in experiments.greedy(spark, small, 2, (1, 30)).collect()}
     assert g[30]["recall"] >= 50 and g[30]["relative_access"] <= 100
+
+
+def test_equalities_close_and_tell_states_apart(spark, small):
+    theta = closed([C.equal("a.x", "b.x"), C.equal("c.x", "a.x"), C.same_mod("b.y", "d.y", 3), C.less("a.x", "d.x")])
+    assert [sorted(c.aliases) for c in theta if c.implied] == [["b", "c"]]
+    node = W.slices(4, 2).build(spark, small)
+    assert len(node.stated()) == 3 and len(node.conditions()) == 6
+    plan = joins.joined(node, joins.filtered(node))._jdf.queryExecution().optimizedPlan().toString()
+    assert plan.count("Join Inner") == 3 and "Cartesian" not in plan
+
+
+@pytest.mark.parametrize("sf", ["0.01", "0.1"])
+def test_exponential_scores_need_few_rows_and_little_space(spark, sf):
+    got = {r["k"]: r for r in experiments.by_outputs(spark, f"/root/testdata/sf{sf}", 3, (10, 30, 100), ("uniform", "exponential")).collect() if r["shape"] == "exponential"}
+    even = {r["k"]: r for r in experiments.by_outputs(spark, f"/root/testdata/sf{sf}", 3, (100,), ("uniform",)).collect()}
+    assert got[10]["scanned"] < 40 and got[30]["scanned"] < 100 and got[100]["scanned"] < 260
+    assert all(r["queue_peak"] < 45 for r in got.values())  # no search may wander through a whole input
+    assert got[100]["scanned"] > even[100]["scanned"] and got[100]["queue_peak"] < even[100]["queue_peak"]  # more accesses, less space
+
+
+def test_prefixes_are_ranges_of_a_layout(spark, small):
+    source = RankedInput("o", spark.read.parquet(f"{small}/orders.parquet"), F.expr(W.cents("o_totalprice")), "o_orderkey")
+    laid = PlacedTable.write(source, source.frame, 4)
+    want = [tuple(r) for r in source.frame.orderBy(*source.order()).collect()]
+    assert laid.rows == len(want) and laid.score_at(7) == want[7][0] and laid.read(laid.rows, laid.rows + 5).count() == 0
+    for low, high in ((0, 3), (5, 700), (len(want) - 2, len(want))):
+        assert sorted(map(tuple, laid.read(low, high).collect()), key=want.index) == want[low:high]
+    plan = laid.read(5, 700)._jdf.queryExecution().toString()
+    assert "PushedFilters: [IsNotNull(_number), GreaterThanOrEqual(_number," in plan and "LessThan(_number," in plan
+    node = W.key_customer().build(spark, small)
+    layouts = {x.name: PlacedTable.write(x, x.frame) for x in node.leaves}
+    assert rounds(node, 9, layouts=layouts)[0].collect() == joins.join_then_sort(node, 9).collect()
+
+
+def test_places_over_partitions(spark):
+    df = spark.range(1000).selectExpr("id", "id % 7 AS s")
+    rows, n = placed(df, [F.col("s").desc()], [F.col("id")], 5)
+    got = sorted((tuple(r) for r in rows.select("place", "first", "dense", "s", "id").collect()))
+    assert n == 1000 and [g[0] for g in got] == list(range(1000))
+    assert [(g[3], g[4]) for g in got] == sorted(((i % 7, i) for i in range(1000)), key=lambda x: (-x[0], x[1]))
+    assert all(g[2] == 6 - g[3] and got[g[1]][3] == g[3] and (g[1] == 0 or got[g[1] - 1][3] > g[3]) for g in got)
+    assert placed(df.limit(0), [F.col("s")])[1] == 0
+
+
+def test_policies_differ_in_what_they_look_at(spark, small):
+    node = W.slices().build(spark, small)
+    high = RankedNode("n", node.children, node.theta, M.weighted_sum([1, 5, 3]))
+    from crestjoin.operators.kernel import Search
+
+    first = {p: Search(high, order=p).queue[0][1].busy for p in ("fixed", "max_drop", "expected_drop")}
+    assert first["fixed"] == 0 and first["max_drop"] == 1
+    picky = Search(node, order="most_constrained", shares=lambda c: 0.01 if c.aliases == {"s2", "s3"} else 0.9)
+    assert picky.queue[0][1].busy in (1, 2)
+
+
+def test_size_of_the_database_hardly_matters(spark):
+    r = {x["percent"]: x for x in experiments.by_size(spark, "/root/testdata/sf0.01", 3).collect()}
+    assert r[100]["n_rows"] > 50 * r[1]["n_rows"] and r[100]["scanned"] < 2 * r[1]["scanned"]
+
+
+def test_late_rows_are_dropped(spark, tmp_path):
+    import time
+
+    for i, hour in enumerate((0, 10, 0, 30)):  # the third file comes after the watermark has passed it
+        spark.createDataFrame([(i, hour * 3600)], "id long, s long").selectExpr("id", "timestamp_seconds(s) AS ts").coalesce(1).write.parquet(f"{tmp_path}/in/{i}")
+        time.sleep(0.1)
+    stream = spark.readStream.schema("id long, ts timestamp").option("maxFilesPerTrigger", 1).option("recursiveFileLookup", True).parquet(f"{tmp_path}/in")
+    counts = stream.withWatermark("ts", "1 hour").groupBy(F.window("ts", "1 hour").alias("w")).agg(F.count("*").alias("n"))
+    q = counts.select(F.unix_seconds("w.start").alias("at"), "n").writeStream.format("memory").queryName("late").option("checkpointLocation", f"{tmp_path}/state").trigger(availableNow=True).start()
+    q.awaitTermination()
+    assert {r["at"]: r["n"] for r in spark.table("late").collect()} == {0: 1, 36000: 1}
+
+
+def test_measures_of_the_cluster(spark, small):
+    m = spark_measures(spark, lambda: spark.read.parquet(f"{small}/lineitem.parquet").groupBy("l_partkey").count().collect())
+    assert m["tasks"] > 0 and m["input_bytes"] > 0 and m["shuffle_write_bytes"] > 0 and m["seconds"] > 0
+
+
+def test_epsilon_reached_is_reported(spark, small):
+    result = Engine(spark).topk(W.turns().build(spark, small), 10, "approximate", epsilon=0.1, step=16)
+    assert 0 <= result.measures.epsilon <= 0.1
