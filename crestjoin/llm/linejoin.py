@@ -9,8 +9,8 @@ what is left is verified on the whole sets.  A line is removed if an earlier lin
 
 Equal lines are found by grouping their digests, so copies never meet in the join.  Only the prefixes of the sets travel:
 verification reads the words of the candidates' lines again.  Groups of near-copies are settled in linear time first: each
-line meets two lines of the same size that share one of its ``LEADING`` rarest words: the least one, and the one with the
-most copies, which is what variants differ from in the fewest words.  Then the unsettled lines are
+line meets two lines of about its size that share one of its rarest words (``LEADING``, more for long lines): the least one,
+and the one with the most copies, which is what variants differ from in the fewest words.  Then the unsettled lines are
 joined with all earlier ones.
 
 Lines without a word are kept as they are, null and empty texts too.  Rows with the same doc_id and text are one and the
@@ -111,11 +111,13 @@ def matching_lines(docs: DataFrame) -> tuple[Scratch, DataFrame]:
     copies = lookup(lines.select("doc_id", "line", F.struct("d1", "d2").alias("digest")), repeated, "digest", "copies", total).filter(at != F.col("first")).select("doc_id", "line")
     copies = scratch.put(copies)
 
-    leading = prefix(sets, f"least({LEADING}, {LOOKING})", "copies").withColumn("group", F.struct("word", "n")).withColumn("x", F.struct("doc_id", "line", "n", "map", "map2", "at"))
+    size = F.floor(F.log("n") * 8).cast("int").alias("size")  # steps of an eighth
+    leading = prefix(sets, f"least(greatest({LEADING}, n div 8), {LOOKING})", "copies").withColumn("group", F.struct("word", size)).withColumn("x", F.struct("doc_id", "line", "n", "map", "map2", "at"))
     heads = leading.groupBy("group").agg(F.count("*").alias("rows"), F.min("x").alias("least"), F.max(F.struct("copies", (-F.col("doc_id")).alias("d"), (-F.col("line")).alias("l"), "x")).alias("most")).filter("rows > 1")
     heads = heads.select("group", "rows", F.array_distinct(F.array("least", "most.x")).alias("heads"))
-    led = lookup(leading.select("group", "x"), heads, "group", "rows", total).select("x", F.explode("heads").alias("y"))
-    near = verified(docs, ordered(led.filter(f"{OTHER} and {FITS}")), scratch)
+    fitting = F.expr(f"filter(heads, y -> {OTHER} and {FITS})")
+    led = lookup(leading.select("group", "x"), heads, "group", "rows", total).select("x", fitting.alias("heads")).filter("size(heads) > 0")
+    near = verified(docs, ordered(led.select("x", F.explode("heads").alias("y"))), scratch)
     tagged = scratch.put(sets.select("doc_id", "line", "n", "map", "map2", "keys").join(near.withColumn("settled", F.lit(True)), ["doc_id", "line"], "left"))
     scratch.drop(sets)
 
