@@ -187,14 +187,14 @@ def test_size_of_the_database_hardly_matters(spark):
 def test_late_rows_are_dropped(spark, tmp_path):
     import time
 
-    for i, hour in enumerate((0, 10, 0, 30)):  # the third file comes after the watermark has passed it
+    for i, hour in enumerate((0, 10, 11, 0, 30)):  # the second row of hour 0 comes after the watermark has passed it
         spark.createDataFrame([(i, hour * 3600)], "id long, s long").selectExpr("id", "timestamp_seconds(s) AS ts").coalesce(1).write.parquet(f"{tmp_path}/in/{i}")
-        time.sleep(0.1)
+        time.sleep(1.1)  # files come in the order of their times
     stream = spark.readStream.schema("id long, ts timestamp").option("maxFilesPerTrigger", 1).option("recursiveFileLookup", True).parquet(f"{tmp_path}/in")
     counts = stream.withWatermark("ts", "1 hour").groupBy(F.window("ts", "1 hour").alias("w")).agg(F.count("*").alias("n"))
     q = counts.select(F.unix_seconds("w.start").alias("at"), "n").writeStream.format("memory").queryName("late").option("checkpointLocation", f"{tmp_path}/state").trigger(availableNow=True).start()
     q.awaitTermination()
-    assert {r["at"]: r["n"] for r in spark.table("late").collect()} == {0: 1, 36000: 1}
+    assert {r["at"]: r["n"] for r in spark.table("late").collect()} == {0: 1, 36000: 1, 39600: 1}
 
 
 def test_measures_of_the_cluster(spark, small):
