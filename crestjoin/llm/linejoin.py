@@ -9,9 +9,9 @@ what is left is verified on the whole sets.  A line is removed if an earlier lin
 
 Equal lines are found by grouping their digests, so copies never meet in the join.  Only the prefixes of the sets travel:
 verification reads the words of the candidates' lines again.  Groups of near-copies are settled in linear time first: each
-line meets two lines of about its size that share one of its rarest words (``LEADING``, more for long lines): the least one,
-and the one with the most copies, which is what variants differ from in the fewest words.  Then the unsettled lines are
-joined with all earlier ones.
+line meets up to three lines that share a minwise word with it (in one of three orders): the least line, the one with the
+most copies, and the plainest one, whose rarest word is the most common; variants differ from the last two in the fewest
+words.  Then the unsettled lines are joined with all earlier ones.
 
 Lines without a word are kept as they are, null and empty texts too.  Rows with the same doc_id and text are one and the
 same document; rows without a doc_id keep their lines.  Extra columns pass through ``remove_lines`` untouched.
@@ -25,7 +25,6 @@ from pyspark.sql import functions as F
 from .common import Scratch, lookup
 
 BUCKETS = 1 << 18
-LEADING = 3
 LONG = 80
 SIEVE = 1 << 20
 SPACES = "[\\x20\\x09-\\x0D]+"
@@ -54,13 +53,16 @@ def lines_of(docs: DataFrame) -> DataFrame:
 
 
 def with_prefix(lines: DataFrame, levels: list[int]) -> DataFrame:
-    """Adds n, the parity maps (the second one for sets over ``LONG`` words, else 0), and the first keys of each line's set, rare words first."""
+    """Adds n, the parity maps (the second one for sets over ``LONG`` words, else 0), the least hashes of the set in three
+    orders, and the first keys of each line's set, rare words first."""
     table = f"cast(split('{','.join(map(str, levels))}', ',') as array<int>)"
     keyed = lines.withColumn("words", hashes(F.col("body"))).withColumn("n", F.size("words"))
     toggled = "m ^ shiftleft(1L, cast(shiftrightunsigned(h, 20) & 63 as int))"
     two = f"case when h & 524288 = 0 then m else {toggled} end"
+    turned = lambda by: f"array_min(transform(words, h -> shiftleft(h, {by}) | shiftrightunsigned(h, {64 - by})))"
+    least = f"array(array_min(words), {turned(21)}, {turned(42)})"
     keys = f"sort_array(transform(words, h -> shiftleft(cast(get({table}, cast(h & {BUCKETS - 1} as int)) as bigint), 55) | shiftrightunsigned(h, 9)))"
-    return keyed.withColumn("map", F.expr(f"aggregate(words, 0L, (m, h) -> {toggled})")).withColumn("map2", F.expr(f"case when n <= {LONG} then 0L else aggregate(words, 0L, (m, h) -> {two}) end")).withColumn("keys", F.expr(f"slice({keys}, 1, {LOOKING})")).drop("words", "body")
+    return keyed.withColumn("map", F.expr(f"aggregate(words, 0L, (m, h) -> {toggled})")).withColumn("least_words", F.expr(least)).withColumn("map2", F.expr(f"case when n <= {LONG} then 0L else aggregate(words, 0L, (m, h) -> {two}) end")).withColumn("keys", F.expr(f"slice({keys}, 1, {LOOKING})")).drop("words", "body")
 
 
 def prefix(sets: DataFrame, length: str, *more: str) -> DataFrame:
@@ -104,17 +106,21 @@ def matching_lines(docs: DataFrame) -> tuple[Scratch, DataFrame]:
     docs = docs.select("doc_id", "text").filter("doc_id is not null")
     lines = lines_of(docs)
     at = F.struct("doc_id", "line")
-    first = F.min(F.struct("doc_id", "line", "n", "map", "map2", "keys")).alias("least")
+    first = F.min(F.struct("doc_id", "line", "n", "map", "map2", "keys", "least_words")).alias("least")
     sets = scratch.put(with_prefix(lines, rarity(docs)).groupBy("d1", "d2").agg(first, F.count("*").alias("copies")).select("d1", "d2", "copies", "least.*"))
     total = max(1, int(sets.agg(F.sum("copies")).first()[0] or 0))
     repeated = sets.filter("copies > 1").select(F.struct("d1", "d2").alias("digest"), "copies", at.alias("first"))
     copies = lookup(lines.select("doc_id", "line", F.struct("d1", "d2").alias("digest")), repeated, "digest", "copies", total).filter(at != F.col("first")).select("doc_id", "line")
     copies = scratch.put(copies)
 
-    size = F.floor(F.log("n") * 8).cast("int").alias("size")  # steps of an eighth
-    leading = prefix(sets, f"least(greatest({LEADING}, n div 8), {LOOKING})", "copies").withColumn("group", F.struct("word", size)).withColumn("x", F.struct("doc_id", "line", "n", "map", "map2", "at"))
-    heads = leading.groupBy("group").agg(F.count("*").alias("rows"), F.min("x").alias("least"), F.max(F.struct("copies", (-F.col("doc_id")).alias("d"), (-F.col("line")).alias("l"), "x")).alias("most")).filter("rows > 1")
-    heads = heads.select("group", "rows", F.array_distinct(F.array("least", "most.x")).alias("heads"))
+    # near-copies: lines that share a minwise word, whatever words were exchanged
+    leading = sets.select("doc_id", "line", "n", "map", "map2", "copies", F.col("keys")[0].alias("plain"), F.lit(0).alias("at"), F.posexplode("least_words").alias("way", "word"))
+    leading = leading.withColumn("group", F.struct("way", "word")).withColumn("x", F.struct("doc_id", "line", "n", "map", "map2", "at"))
+    place = ((-F.col("doc_id")).alias("d"), (-F.col("line")).alias("l"), "x")
+    heads = leading.groupBy("group").agg(
+        F.count("*").alias("rows"), F.min("x").alias("first"), F.max(F.struct("copies", *place)).alias("most"), F.max(F.struct("plain", *place)).alias("plainest")
+    ).filter("rows > 1")
+    heads = heads.select("group", "rows", F.array_distinct(F.array("first", "most.x", "plainest.x")).alias("heads"))
     fitting = F.expr(f"filter(heads, y -> {OTHER} and {FITS})")
     led = lookup(leading.select("group", "x"), heads, "group", "rows", total).select("x", fitting.alias("heads")).filter("size(heads) > 0")
     near = verified(docs, ordered(led.select("x", F.explode("heads").alias("y"))), scratch)
